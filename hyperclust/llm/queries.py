@@ -10,6 +10,14 @@ from pyspark.sql import functions as F
 from hyperclust.sources.tables import load
 
 
+def op3_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from hyperclust import _tokenizer_assets
+
+    from hyperclust.llm.bpe import round_trip_digests
+
+    return round_trip_digests(load(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json")).withColumnRenamed("id", "doc_id")
+
+
 def op4_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     from hyperclust.llm.exact_dedup import exact_groups
 
@@ -27,9 +35,22 @@ def op7_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def op10_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from hyperclust import _tokenizer_assets
+
+    from hyperclust.llm.packing import pack
+
+    pieces = pack(load(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"), window=4096, end_id=2)
+    return pieces.select(
+        F.col("id").alias("doc_id"), "start", "length", F.crc32("ids").alias("ids_crc32"), "doc_tokens", "sequence_id", "offset"
+    )
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op3_bpe": op3_bpe,
     "op4_exact_dedup": op4_exact_dedup,
     "op7_sharding": op7_sharding,
+    "op10_packing": op10_packing,
 }
 
 ORACLE_SQL: dict[str, str] = {
