@@ -35,6 +35,16 @@ def op7_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def op9_fingerprint(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from hyperclust.llm.fingerprint import edited_fingerprints, likeness
+
+    return edited_fingerprints(load(spark, sf_dir, "documents")).select(
+        F.col("id").alias("doc_id"), "n_chars", "edited_sha256", "fingerprint", "edited_fingerprint",
+        likeness(F.col("fingerprint"), F.col("edited_fingerprint")).alias("near_edited"),
+        likeness(F.col("fingerprint"), F.col("next_fingerprint")).alias("near_next"),
+    )
+
+
 def op10_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     from hyperclust import _tokenizer_assets
 
@@ -50,6 +60,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op3_bpe": op3_bpe,
     "op4_exact_dedup": op4_exact_dedup,
     "op7_sharding": op7_sharding,
+    "op9_fingerprint": op9_fingerprint,
     "op10_packing": op10_packing,
 }
 
