@@ -26,6 +26,17 @@ def op4_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def op6_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from hyperclust.llm.labelled import fold
+    from hyperclust.llm.quality import fit_quality, score_documents
+
+    docs = load(spark, sf_dir, "documents")
+    model = fit_quality(docs, load(spark, sf_dir, "labels"), use=fold("doc_id", 3) != 1)
+    return score_documents(docs, model).select(
+        F.col("id").alias("doc_id"), (fold("id", 3) == 1).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted")
+    )
+
+
 def op7_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     from hyperclust.llm.sharding import stratified_shards
 
@@ -35,6 +46,17 @@ def op7_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def op8_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from hyperclust.llm.labelled import fold
+    from hyperclust.llm.toxicity import fit_toxicity, score_documents
+
+    docs = load(spark, sf_dir, "documents")
+    model = fit_toxicity(docs, load(spark, sf_dir, "labels"), use=fold("doc_id", 4) != 2)
+    return score_documents(docs, model).select(
+        F.col("id").alias("doc_id"), (fold("id", 4) == 2).alias("held_out"), "score", (F.col("score") >= 0.3).cast("int").alias("predicted")
+    )
+
+
 def op9_fingerprint(spark: SparkSession, sf_dir: str) -> DataFrame:
     from hyperclust.llm.fingerprint import edited_fingerprints, likeness
 
@@ -59,7 +81,9 @@ def op10_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op3_bpe": op3_bpe,
     "op4_exact_dedup": op4_exact_dedup,
+    "op6_quality": op6_quality,
     "op7_sharding": op7_sharding,
+    "op8_toxicity": op8_toxicity,
     "op9_fingerprint": op9_fingerprint,
     "op10_packing": op10_packing,
 }
