@@ -13,6 +13,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from xxhash import xxh64_intdigest
 
+from hyperclust.llm.buckets import across_components
 from hyperclust.operators.components import connected_components
 from hyperclust.plans.materialize import cut
 
@@ -201,8 +202,8 @@ def near_duplicates(docs: DataFrame, plan: MinHashPlan | None = None, id_col: st
     2. Classes that share a band key are candidates.  Each is compared with the
        least id of its bucket only: signature batches rule pairs out, full sets
        decide.  The links give first components.
-    3. In a bucket with members of different components, all pairs across
-       components are candidates for the same tests.  Together with 2 each pair
+    3. In a bucket with members of different components, pairs across components
+       are candidates for the same tests.  Together with 2 each pair
        that shares a band has been decided or lies within one component, so no
        link between components is lost, while a bucket of mutual copies costs
        its size and not its square.
@@ -227,12 +228,8 @@ def near_duplicates(docs: DataFrame, plan: MinHashPlan | None = None, id_col: st
     found = cut(connected_components(links), "components")
 
     members = buckets.select("key", "id", "n").join(found, "id", "left").withColumn("c", F.coalesce("component", "id")).drop("component")
-    mixed = members.groupBy("key").agg(F.min("c").alias("low"), F.max("c").alias("high")).where("low <> high").select("key")
-    members = cut(members.join(mixed, "key"), "mixed-buckets")
-    x = members.select("key", *[F.col(k).alias(k + "_x") for k in ("id", "n", "c")])
-    y = members.select("key", *[F.col(k).alias(k + "_y") for k in ("id", "n", "c")])
-    across = x.join(y, "key").where("id_x < id_y and c_x <> c_y").where(_fits("n_x", "n_y", plan))
-    across = across.select(F.col("id_x").alias("a"), F.col("id_y").alias("b")).distinct().join(star, ["a", "b"], "left_anti")
+    across = across_components(members, ["n"]).where(_fits("n_x", "n_y", plan))
+    across = across.select(F.least("id_x", "id_y").alias("a"), F.greatest("id_x", "id_y").alias("b")).distinct().join(star, ["a", "b"], "left_anti")
     across = cut(_prune(across, reps.select("id", "sig"), plan), "cross-pairs")
     if not across.isEmpty():
         more = _verify(across, docs, plan, id_col, text_col)
