@@ -42,6 +42,12 @@ def op4_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def op5_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from hyperclust.llm.substring_dedup import removal_report
+
+    return removal_report(load(spark, sf_dir, "documents")).withColumnRenamed("id", "doc_id")
+
+
 def op6_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     from hyperclust.llm.labelled import fold
     from hyperclust.llm.quality import fit_quality, score_documents
@@ -99,6 +105,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op2_line_dedup": op2_line_dedup,
     "op3_bpe": op3_bpe,
     "op4_exact_dedup": op4_exact_dedup,
+    "op5_substring_dedup": op5_substring_dedup,
     "op6_quality": op6_quality,
     "op7_sharding": op7_sharding,
     "op8_toxicity": op8_toxicity,
