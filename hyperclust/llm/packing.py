@@ -121,7 +121,8 @@ def pack(
     totals = runs.groupBy(F.col("part").alias("p")).agg(F.sum("n").alias("held"))
     before = Window.orderBy("p").rowsBetween(Window.unboundedPreceding, -1)
     bases = totals.select("p", F.coalesce(F.sum("held").over(before), F.lit(0)).alias("base"))
-    placed = runs.join(bases, F.col("part") == F.col("p")).withColumn("at", F.col("base") + F.col("start"))
+    # one row of two numbers per partition of the input: small at any size of the data
+    placed = runs.join(F.broadcast(bases), F.col("part") == F.col("p")).withColumn("at", F.col("base") + F.col("start"))
     pieces = placed.withColumn("sequence_id", F.explode(F.expr(f"sequence(at div {window}, (at + n - 1) div {window})")))
     pieces = pieces.withColumn("from", F.greatest(F.col("sequence_id") * window - F.col("at"), F.lit(0))).withColumn(
         "length", F.least((F.col("sequence_id") + 1) * window - F.col("at"), F.col("n")) - F.col("from")
