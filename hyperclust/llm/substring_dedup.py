@@ -69,12 +69,14 @@ class _Windows:
         return _mix(total)
 
     def anchors(self, h: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Hashes of all anchor runs, and for each window the place of its least one, the leftmost of equals."""
+        """Hashes of all anchor runs, and the least of them in each window."""
         runs = self.runs(h, self.plan.anchor)
-        wide = self.plan.length - self.plan.anchor + 1
-        view = np.lib.stride_tricks.sliding_window_view(runs, wide)
-        least = np.concatenate([view[i : i + 4096].argmin(1) for i in range(0, len(view), 4096)])
-        return runs, least + np.arange(len(least))
+        wide, least, have = self.plan.length - self.plan.anchor + 1, runs, 1
+        while have < wide:
+            step = min(have, wide - have)
+            least = np.minimum(least[: len(least) - step], least[step:])
+            have += step
+        return runs, least
 
 
 def _keyed(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
@@ -95,50 +97,77 @@ def _spans(starts: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray]:
     return starts[np.append(0, gap + 1)], starts[np.append(gap, len(starts) - 1)] + length
 
 
+def _lists(values: list[np.ndarray], kind: pa.DataType) -> pa.ListArray:
+    """A list column from one array per row."""
+    offsets = np.zeros(len(values) + 1, np.int32)
+    np.cumsum([len(v) for v in values], out=offsets[1:])
+    flat = np.concatenate(values) if values else np.zeros(0)
+    return pa.ListArray.from_arrays(pa.array(offsets), pa.array(flat, kind))
+
+
+def _cells(column: pa.ListArray) -> list[np.ndarray]:
+    """One array per row of a list column."""
+    offsets = column.offsets.to_numpy()
+    flat = column.values.to_numpy(zero_copy_only=False)
+    return [flat[a:b] for a, b in zip(offsets[:-1], offsets[1:], strict=True)]
+
+
 def _anchor_table(keyed: DataFrame, plan: SpanPlan) -> DataFrame:
-    """Per row: ``(id, k1, k2, n, hashes, places, again)``, the anchors of its windows."""
+    """Per row: ``(id, k1, k2, n, hashes, again)``: the distinct anchors of its windows, and which it holds twice."""
+    none, never = np.zeros(0, np.int64), np.zeros(0, bool)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         windows = _Windows(plan)
         for batch in batches:
-            n, hashes, places, again = [], [], [], []
+            n, hashes, again = [], [], []
             for text in _texts(batch):
                 words, h = windows.words(text)
                 n.append(len(words))
                 if len(words) < plan.length:
-                    hashes.append([]), places.append([]), again.append([])
+                    hashes.append(none), again.append(never)
                     continue
                 runs, least = windows.anchors(h)
-                at = np.unique(least)
-                found = runs[at]
-                _, back, times = np.unique(found, return_inverse=True, return_counts=True)
-                hashes.append(found.view(np.int64)), places.append(at.astype(np.int32)), again.append(times[back] > 1)
+                found = np.unique(least[np.append(True, least[1:] != least[:-1])])
+                ordered = np.sort(runs)
+                low = np.searchsorted(ordered, found)
+                hashes.append(found.view(np.int64)), again.append(ordered[np.minimum(low + 1, len(ordered) - 1)] == found)
+                if low[-1] + 1 >= len(ordered):
+                    again[-1][-1] = False
             yield pa.RecordBatch.from_arrays(
-                [*batch.columns[:3], pa.array(n, pa.int64()), pa.array(hashes, pa.list_(pa.int64())), pa.array(places, pa.list_(pa.int32())), pa.array(again, pa.list_(pa.bool_()))],
-                ["id", "k1", "k2", "n", "hashes", "places", "again"],
+                [*batch.columns[:3], pa.array(n, pa.int64()), _lists(hashes, pa.int64()), _lists(again, pa.bool_())], ["id", "k1", "k2", "n", "hashes", "again"]
             )
 
-    return keyed.mapInArrow(run, "id long, k1 long, k2 long, n long, hashes array<long>, places array<int>, again array<boolean>")
+    return keyed.mapInArrow(run, "id long, k1 long, k2 long, n long, hashes array<long>, again array<boolean>")
 
 
 def _window_table(held: DataFrame, plan: SpanPlan) -> DataFrame:
-    """Per candidate text: the windows whose anchor is repeated, and the words they cover."""
+    """Per candidate text: the windows whose anchor is repeated, and the words they cover.
+
+    ``starts`` and ``hashes`` hold all such windows in order; ``distinct``,
+    ``firsts`` and ``times`` each hash once, with its first start and its count.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         windows = _Windows(plan)
         for batch in batches:
-            out: list[list] = [[], [], [], []]
-            for text, places in zip(_texts(batch), batch.column(1).to_pylist(), strict=True):
+            out: list[list] = [[] for _ in range(7)]
+            for text, marks in zip(_texts(batch), _cells(batch.column(1)), strict=True):
                 words, h = windows.words(text)
                 _, least = windows.anchors(h)
-                starts = np.flatnonzero(np.isin(least, np.asarray(places, np.int64)))
+                starts = np.flatnonzero(np.isin(least, marks.view(np.uint64)))
+                hashes = windows.runs(h, plan.length)[starts].view(np.int64)
+                distinct, first, times = np.unique(hashes, return_index=True, return_counts=True)
                 low, high = _spans(starts, plan.length)
-                out[0].append(starts.astype(np.int32)), out[1].append(windows.runs(h, plan.length)[starts].view(np.int64))
-                out[2].append(low.astype(np.int32)), out[3].append([b" ".join(words[a:b]).decode() for a, b in zip(low, high, strict=True)])
-            types = [pa.list_(pa.int32()), pa.list_(pa.int64()), pa.list_(pa.int32()), pa.list_(pa.string())]
-            yield pa.RecordBatch.from_arrays([batch.column(0), *[pa.array(c, t) for c, t in zip(out, types, strict=True)]], ["cid", "starts", "hashes", "lows", "segments"])
+                row = (starts, hashes, distinct, starts[first], times, low, [b" ".join(words[a:b]).decode() for a, b in zip(low, high, strict=True)])
+                for column, value in zip(out, row, strict=True):
+                    column.append(value)
+            kinds = [pa.int32(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int32()]
+            columns = [_lists(c, t) for c, t in zip(out, kinds, strict=False)]
+            yield pa.RecordBatch.from_arrays([batch.column(0), *columns, pa.array(out[6], pa.list_(pa.string()))], names)
 
-    return held.select("cid", "places", "text").mapInArrow(run, "cid long, starts array<int>, hashes array<long>, lows array<int>, segments array<string>")
+    names = ["cid", "starts", "hashes", "distinct", "firsts", "times", "lows", "segments"]
+    schema = "cid long, starts array<int>, hashes array<long>, distinct array<long>, firsts array<int>, times array<int>, lows array<int>, segments array<string>"
+    return held.select("cid", "marks", "text").mapInArrow(run, schema)
 
 
 def _passages(jobs: DataFrame, plan: SpanPlan) -> DataFrame:
@@ -147,16 +176,21 @@ def _passages(jobs: DataFrame, plan: SpanPlan) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             rows = []
-            for cid, shard, places, lows, segments in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                at = np.array([(p["start"], p["reference"]) for p in places], np.int64)
-                bounds = np.asarray(lows, np.int64)
+            cells = [_cells(batch.column(i)) for i in range(2, 7)]
+            for cid, shard, wanted, mine, starts, hashes, lows, segments in zip(
+                batch.column(0).to_pylist(), batch.column(1).to_pylist(), *cells, batch.column(7).to_pylist(), strict=True
+            ):
+                distinct, first = np.unique(hashes, return_index=True)
+                reference = np.zeros(len(starts), bool)
+                reference[first[np.isin(distinct, wanted[mine])]] = True
+                streamed = np.isin(hashes, wanted) & ~reference
                 split: dict[int, list[str]] = {}
-                for stream in (False, True):
-                    starts = np.sort(at[at[:, 1] != stream, 0])
-                    for low, high in zip(*_spans(starts, plan.length), strict=True):
-                        part = int(np.searchsorted(bounds, low, side="right")) - 1
-                        words = split.setdefault(part, segments[part].encode().split())
-                        inside = words[low - bounds[part] : high - bounds[part]]
+                for stream, chosen in ((False, starts[reference]), (True, starts[streamed])):
+                    for low, high in zip(*_spans(chosen, plan.length), strict=True):
+                        part = int(np.searchsorted(lows, low, side="right")) - 1
+                        if part not in split:
+                            split[part] = segments[part].encode().split()
+                        inside = split[part][low - lows[part] : high - lows[part]]
                         rows.append((shard, stream, cid, int(low), len(inside), b" ".join(inside).decode()))
             columns = list(zip(*rows, strict=True)) or [[]] * 6
             types = [pa.int64(), pa.bool_(), pa.int64(), pa.int32(), pa.int32(), pa.string()]
@@ -220,28 +254,33 @@ def repeated_spans(docs: DataFrame, plan: SpanPlan, id_col: str, text_col: str)
     table = cut(_anchor_table(keyed, plan), "anchors")
     classes = table.groupBy("k1", "k2").agg(F.min("id").alias("rep"), F.count(F.lit(1)).alias("copies"))
 
-    # anchors met in two texts, or twice in one
-    flat = table.select("k1", "k2", F.explode(F.arrays_zip("hashes", "places", "again")).alias("a"))
-    flat = flat.select("k1", "k2", F.col("a.hashes").alias("hash"), F.col("a.places").alias("place"), F.col("a.again").cast("int").alias("again"))
+    # anchors met in two texts, or twice in one; a text gives each of its anchors once
+    flat = table.select("k1", "k2", F.explode(F.arrays_zip("hashes", "again")).alias("a"))
+    flat = flat.select("k1", "k2", F.col("a.hashes").alias("hash"), F.col("a.again").cast("int").alias("again"))
     met = flat.groupBy("hash").agg(F.min("k1").alias("least"), F.max("k1").alias("most"), F.max("again").alias("twice"))
-    met = met.where("least <> most or twice = 1").select("hash")
-    held = flat.select("k1", "k2", "hash", "place").join(met, "hash").groupBy("k1", "k2").agg(F.collect_set("place").alias("places"))
-    held = cut(held.join(classes, ["k1", "k2"]).select("k1", "k2", "rep", "places", F.monotonically_increasing_id().alias("cid")), "held")
+    met = cut(met.where("least <> most or twice = 1").select("hash"), "met")
+    held = flat.select("k1", "k2", "hash").join(met, "hash").groupBy("k1", "k2").agg(F.collect_set("hash").alias("marks"))
+    held = cut(held.join(classes, ["k1", "k2"]).select("k1", "k2", "rep", "marks", F.monotonically_increasing_id().alias("cid")), "held")
 
     # their windows: those that occur twice, by hash, each with its first occurrence as owner
-    texts = keyed.join(held.select("cid", "rep", "places", F.col("k1").alias("h1"), F.col("k2").alias("h2")), (F.col("k1") == F.col("h1")) & (F.col("k2") == F.col("h2")) & F.col("id").eqNullSafe(F.col("rep")))
+    texts = keyed.join(held.select("cid", "rep", "marks", F.col("k1").alias("h1"), F.col("k2").alias("h2")), (F.col("k1") == F.col("h1")) & (F.col("k2") == F.col("h2")) & F.col("id").eqNullSafe(F.col("rep")))
+    # a row that repeats its id and text joined once more; the keys are those the join has dealt by
+    texts = texts.select("k1", "k2", "cid", "marks", "text").dropDuplicates(["k1", "k2", "cid"])
     windows = cut(_window_table(texts, plan), "windows")
-    flat = windows.select("cid", F.explode(F.arrays_zip("starts", "hashes")).alias("w")).select("cid", F.col("w.starts").alias("start"), F.col("w.hashes").alias("hash"))
-    owned = flat.groupBy("hash").agg(F.min(F.struct("cid", "start")).alias("own"), F.count(F.lit(1)).alias("times")).where("times > 1")
-    places = flat.join(owned.select("hash", "own"), "hash").select("cid", "start", "own")
-    places = cut(places, "places").withColumn("reference", (F.col("cid") == F.col("own.cid")) & (F.col("start") == F.col("own.start")))
+    flat = windows.select("cid", F.explode(F.arrays_zip("distinct", "firsts", "times")).alias("w"))
+    flat = flat.select("cid", F.col("w.distinct").alias("hash"), F.col("w.firsts").alias("start"), F.col("w.times").alias("times"))
+    owned = flat.groupBy("hash").agg(F.min(F.struct("cid", "start")).alias("own"), F.sum("times").alias("all")).where("all > 1")
+    owned = cut(owned.select("hash", "own"), "owned")
+    places = cut(flat.select("cid", "hash").join(owned, "hash").select("cid", "hash", "own"), "places")
+    places = places.withColumn("mine", F.col("cid") == F.col("own.cid"))
 
     # shards of the owners' passages; each goes with the passages that lead to it
-    total = places.where("reference").count()
-    shards = max(1, -(-total // plan.shard_words))
+    shards = max(1, -(-places.where("mine").count() // plan.shard_words))
     block = F.xxhash64("own.cid", F.floor(F.col("own.start") / plan.shard_words))
-    jobs = places.withColumn("shard", F.pmod(block, F.lit(shards))).groupBy("cid", "shard").agg(F.collect_list(F.struct("start", "reference")).alias("places"))
-    jobs = jobs.join(windows.select("cid", "lows", "segments"), "cid").select("cid", "shard", "places", "lows", "segments")
+    jobs = places.withColumn("shard", F.pmod(block, F.lit(shards))).groupBy("cid", "shard").agg(F.collect_list(F.struct("hash", "mine")).alias("w"))
+    jobs = jobs.select("cid", "shard", F.col("w.hash").alias("wanted"), F.col("w.mine").alias("mine"))
+    jobs = jobs.join(windows.select("cid", "starts", "hashes", "lows", "segments"), "cid")
+    jobs = jobs.select("cid", "shard", "wanted", "mine", "starts", "hashes", "lows", "segments")
     passages = cut(_passages(jobs, plan), "passages")
     load = passages.where("stream").groupBy("shard").agg(F.ceil(F.sum("n") / plan.stream_words).cast("int").alias("salts"))
     spread = passages.join(load, "shard", "left").withColumn("salts", F.coalesce("salts", F.lit(1)))
