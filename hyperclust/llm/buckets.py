@@ -2,21 +2,52 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 
-def across_components(members: DataFrame, columns: list[str]) -> DataFrame:
-    """Pairs of a bucket whose ends lie in different components.
+def mixed_members(members: DataFrame) -> DataFrame:
+    """Rows of buckets that hold more than one component.
 
-    ``members(key, id, c, *columns)`` gives ``id_x, id_y`` and the columns of
-    both ends.  The largest component of a bucket meets the others but never
-    itself, so the pairs follow the rows outside it, however large it is.
+    ``members(key, id, c, ...)`` gains ``major``, the bucket's largest
+    component, and ``load``, how many pairs the rows outside it make with all.
     """
     sizes = members.groupBy("key", "c").agg(F.count(F.lit(1)).alias("n"))
-    largest = sizes.groupBy("key").agg(F.max(F.struct("n", "c")).alias("top"), F.count(F.lit(1)).alias("parts"))
-    split = members.join(largest.where("parts > 1").select("key", F.col("top.c").alias("major")), "key")
+    largest = sizes.groupBy("key").agg(F.max(F.struct("n", "c")).alias("top"), F.count(F.lit(1)).alias("parts"), F.sum("n").alias("all"))
+    largest = largest.where("parts > 1").select("key", F.col("top.c").alias("major"), ((F.col("all") - F.col("top.n")) * F.col("all")).alias("load"))
+    return members.join(largest, "key")
+
+
+def across_components(mixed: DataFrame, columns: list[str], condition: str | Column = "true") -> DataFrame:
+    """Pairs of a bucket whose ends lie in different components and meet ``condition``.
+
+    ``id_x, id_y`` and the columns of both ends.  The largest component of a
+    bucket meets the others but never itself, so the pairs follow the rows
+    outside it, however large it is.
+    """
     names = ["id", "c", *columns]
-    x = split.where("c <> major").select("key", *[F.col(n).alias(n + "_x") for n in names])
-    y = split.select("key", "major", *[F.col(n).alias(n + "_y") for n in names])
-    return x.join(y, "key").where("c_x <> c_y and (c_y = major or id_x < id_y)").drop("key", "major", "c_x", "c_y")
+    x = mixed.where("c <> major").select("key", *[F.col(n).alias(n + "_x") for n in names])
+    y = mixed.select(F.col("key").alias("key_y"), "major", *[F.col(n).alias(n + "_y") for n in names])
+    apart = (F.col("key") == F.col("key_y")) & F.expr("c_x <> c_y and (c_y = major or id_x < id_y)")
+    return x.join(y, apart & (F.expr(condition) if isinstance(condition, str) else condition)).drop("key", "key_y", "major", "c_x", "c_y")
+
+
+def slots(id_: Column) -> Column:
+    """Place of an id among 2**26 bits."""
+    return F.pmod(F.xxhash64(id_), F.lit(1 << 26))
+
+
+def possible(df: DataFrame, id_col: str, wanted: DataFrame, wanted_col: str) -> DataFrame:
+    """Rows of ``df`` whose id may be among ``wanted``: a cheap test before a shuffle.
+
+    The wanted ids set bits of a map of 2**26 bits, at most 2048 rows of 4 KB,
+    which is all that is broadcast at any size.  Ids that share a bit pass too,
+    so an exact join has to follow; with very many wanted ids all rows pass.
+    """
+    at = slots(F.col(wanted_col))
+    bits = wanted.select((at / 32768).cast("int").alias("_part"), F.pmod(at, F.lit(32768)).alias("_bit"))
+    bits = bits.groupBy("_part").agg(F.bitmap_construct_agg("_bit").alias("_bits"))
+    place = slots(F.col(id_col))
+    marked = df.withColumns({"_slot": F.pmod(place, F.lit(32768)), "_of": (place / 32768).cast("int")}).join(F.broadcast(bits), F.col("_of") == F.col("_part"))
+    byte = F.conv(F.hex(F.expr("substring(_bits, cast(_slot div 8 as int) + 1, 1)")), 16, 10).cast("int")
+    return marked.withColumn("_byte", byte).where("shiftright(_byte, cast(_slot % 8 as int)) & 1 = 1").select(*df.columns)

@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from xxhash import xxh64_intdigest
 
-from hyperclust.llm.buckets import across_components
+from hyperclust.llm.buckets import across_components, mixed_members
 from hyperclust.operators.components import connected_components
 from hyperclust.plans.materialize import cut
 
@@ -54,8 +54,10 @@ class MinHashPlan:
     bands: int = 32
     rows: int = 5
     batch: int = 32
-    miss: float = 1e-6
+    miss: float = 1e-5
     seed: int = 7
+    #: Pairs of a bucket, outside its largest component, from which they are decided inside the join.
+    hot: int = 4096
 
     @property
     def size(self) -> int:
@@ -164,7 +166,30 @@ def _prune(pairs: DataFrame, sigs: DataFrame, plan: MinHashPlan) -> DataFrame:
     return pairs.join(one, "a").join(two, "b").select("a", "b", "sig_a", "sig_b").mapInArrow(run, "a long, b long")
 
 
-def _verify(pairs: DataFrame, docs: DataFrame, plan: MinHashPlan, id_col: str, text_col: str) -> DataFrame:
+def _texts(docs: DataFrame, ids: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """``(id, text)`` of the documents among ``ids(need)``."""
+    thin = docs.select(F.col(id_col).cast("long").alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
+    # the ids grow with the corpus, so they are never broadcast
+    return cut(thin.join(ids.distinct().hint("merge"), F.col("id") == F.col("need"), "left_semi"), "pair-texts")
+
+
+def _ends(pairs: DataFrame) -> DataFrame:
+    return pairs.select(F.col("a").alias("need")).unionByName(pairs.select(F.col("b").alias("need"))).distinct()
+
+
+def _sets(texts: DataFrame, plan: MinHashPlan) -> DataFrame:
+    """``(id, set)``: the 64-bit hashes of a text's shingles."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sketcher = Sketcher(plan)
+        for batch in batches:
+            sets = [sketcher.shingles(words).view(np.int64) if (words := words_of(t)) else [] for t in batch.column(1).to_pylist()]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sets, pa.list_(pa.int64()))], ["id", "set"])
+
+    return texts.select("id", "text").mapInArrow(run, "id long, set array<long>")
+
+
+def _verify(pairs: DataFrame, texts: DataFrame, plan: MinHashPlan) -> DataFrame:
     """Pairs whose full shingle sets reach the threshold, as edges ``(u, v)``."""
     percent, width = plan.threshold_percent, plan.width
 
@@ -182,9 +207,6 @@ def _verify(pairs: DataFrame, docs: DataFrame, plan: MinHashPlan, id_col: str, t
             u, v = zip(*found, strict=True) if found else ((), ())
             yield pa.RecordBatch.from_arrays([pa.array(u, pa.int64()), pa.array(v, pa.int64())], ["u", "v"])
 
-    needed = pairs.select(F.explode(F.array("a", "b")).alias("need")).distinct()
-    thin = docs.select(F.col(id_col).cast("long").alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
-    texts = cut(thin.join(needed, F.col("id") == F.col("need"), "left_semi"), "pair-texts")
     one = texts.select(F.col("id").alias("a"), F.col("text").alias("text_a"))
     two = texts.select(F.col("id").alias("b"), F.col("text").alias("text_b"))
     return cut(pairs.join(one, "a").join(two, "b").select("a", "b", "text_a", "text_b").mapInArrow(run, "u long, v long"), "links")
@@ -199,11 +221,13 @@ def near_duplicates(docs: DataFrame, plan: MinHashPlan | None = None, id_col: st
     """``(id, n_shingles, component, kept)``, one row per input row.
 
     1. Texts of equal words form a class; its least id stands for it.
-    2. Classes that share a band key are candidates.  Each is compared with the
-       least id of its bucket only: signature batches rule pairs out, full sets
-       decide.  The links give first components.
+    2. Classes that share a band key are candidates.  Each is compared only with
+       the leader of its bucket, the member that meets most others in all
+       buckets: signature batches rule pairs out, full sets decide.  The links
+       give first components.
     3. In a bucket with members of different components, pairs across components
-       are candidates for the same tests.  Together with 2 each pair
+       are candidates for the same tests; where they are many, full sets decide
+       at once, inside the join.  Together with 2 each pair
        that shares a band has been decided or lies within one component, so no
        link between components is lost, while a bucket of mutual copies costs
        its size and not its square.
@@ -213,26 +237,41 @@ def near_duplicates(docs: DataFrame, plan: MinHashPlan | None = None, id_col: st
     """
     plan = plan or MinHashPlan()
     table = cut(sketches(docs, plan, id_col, text_col), "sketches")
-    classes = table.where("n > 0").groupBy("words").agg(F.min("id").alias("rep"))
+    # written, so that joins on a text that very many rows hold can be split
+    classes = cut(table.where("n > 0").groupBy("words").agg(F.min("id").alias("rep")), "classes")
     reps = cut(
         table.where("n > 0").join(classes.select(F.col("rep"), F.col("words").alias("of")), (F.col("id") == F.col("rep")) & (F.col("words") == F.col("of")), "left_semi")
         .dropDuplicates(["id"]), "class-sketches",
     )
     keyed = reps.select(F.explode("keys").alias("key"), "id", "n")
-    leaders = keyed.groupBy("key").agg(F.min(F.struct("id", "n")).alias("lead"), F.count(F.lit(1)).alias("held")).where("held > 1")
-    buckets = cut(keyed.join(leaders.select("key", "lead"), "key"), "buckets")
-
-    star = buckets.where("id <> lead.id").where(_fits("n", "lead.n", plan)).select(F.col("lead.id").alias("a"), F.col("id").alias("b")).distinct()
+    shared = keyed.groupBy("key").agg(F.count(F.lit(1)).alias("held")).where("held > 1")
+    buckets = cut(keyed.join(shared, "key"), "buckets")
+    # the text that others are copies of meets most of them, so the member with most company leads
+    company = buckets.groupBy("id").agg(F.sum("held").alias("company"))
+    leaders = buckets.select("key", "id", "n").join(company, "id").groupBy("key").agg(F.max(F.struct("company", (-F.col("id")).alias("order"), "id", "n")).alias("lead"))
+    buckets = cut(buckets.select("key", "id", "n").join(leaders, "key"), "led-buckets")
+
+    star = buckets.where("id <> lead.id").where(_fits("n", "lead.n", plan)).select(F.least("lead.id", "id").alias("a"), F.greatest("lead.id", "id").alias("b")).distinct()
     star = cut(_prune(star, reps.select("id", "sig"), plan), "star-pairs")
-    links = _verify(star, docs, plan, id_col, text_col)
+    links = _verify(star, _texts(docs, _ends(star), id_col, text_col), plan)
     found = cut(connected_components(links), "components")
 
     members = buckets.select("key", "id", "n").join(found, "id", "left").withColumn("c", F.coalesce("component", "id")).drop("component")
-    across = across_components(members, ["n"]).where(_fits("n_x", "n_y", plan))
+    mixed = cut(mixed_members(members), "mixed-buckets")
+    fits = _fits("n_x", "n_y", plan)
+    across = across_components(mixed.where(F.col("load") < plan.hot), ["n"], fits)
     across = across.select(F.least("id_x", "id_y").alias("a"), F.greatest("id_x", "id_y").alias("b")).distinct().join(star, ["a", "b"], "left_anti")
     across = cut(_prune(across, reps.select("id", "sig"), plan), "cross-pairs")
-    if not across.isEmpty():
-        more = _verify(across, docs, plan, id_col, text_col)
+    crowd = mixed.where(F.col("load") >= plan.hot)
+    ids = _ends(across).unionByName(crowd.select(F.col("id").alias("need")))
+    if not ids.isEmpty():
+        texts = _texts(docs, ids, id_col, text_col)
+        sets = _sets(texts.join(crowd.select(F.col("id").alias("in")).distinct(), F.col("id") == F.col("in"), "left_semi").dropDuplicates(["id"]), plan)
+        # in a crowd of many unlike texts the full sets decide within the join: only links leave it
+        common = F.size(F.array_intersect("set_x", "set_y"))
+        alike = F.expr(fits) & (100 * common >= plan.threshold_percent * (F.col("n_x") + F.col("n_y") - common))
+        close = across_components(crowd.join(sets, "id"), ["n", "set"], alike).select(F.least("id_x", "id_y").alias("u"), F.greatest("id_x", "id_y").alias("v"))
+        more = cut(_verify(across, texts, plan).unionByName(close.distinct()), "cross-links")
         if not more.isEmpty():
             found = cut(connected_components(links.unionByName(more)), "components")
 
