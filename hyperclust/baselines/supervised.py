@@ -69,6 +69,8 @@ def max_margin_pairs(view: DataFrame, pairs: DataFrame, objects: DataFrame, k: i
     """Large-margin linear clusters that keep pairs together or apart and none empty."""
     ids = object_ids(objects)
     x = dense_view(unit_columns(view), ids)
+    x = x - x.mean(0)  # nonnegative rows share a direction that no cluster may own
+    x /= max(1e-12, float(np.linalg.norm(x, axis=1).mean()))
     at = {v: i for i, v in enumerate(ids)}
     rows = [(at[r["i"]], at[r["j"]], r["must"]) for r in pairs.collect() if r["i"] in at and r["j"] in at]
     rng = np.random.default_rng(seed)

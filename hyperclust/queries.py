@@ -754,3 +754,23 @@ def nnls_of_links(spark, d):
     start = start_from(by_type(spark, d), hg.vertices, 6, 0.5)
     rhs = hg.apply(start, 6).select("v", F.col("h").alias("r"))
     return nnls_df(rhs, gram_of(start, "h", 6))
+
+
+# -- comparison methods on a small planted set: rows only
+
+
+def _compared(method: str, **options) -> Query:
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        from hyperclust.experiments import RUNS_SCHEMA, planted_bundle, run_method
+
+        return spark.createDataFrame(run_method(planted_bundle(spark, 3, 150, 300, 4, 1), method, 0, 0, **options), RUNS_SCHEMA)
+
+    run.__name__ = f"planted_{method}"
+    return run
+
+
+for _method, _options in (
+    ("balanced_multilevel", {}), ("spectral_hypergraph", {}), ("large_edge_cluster", {"iters": 3}), ("spectral_ensemble", {}), ("max_margin_pairs", {"pairs": 300}),
+    ("pair_completion", {"pairs": 300}), ("label_propagation", {}), ("partition_level", {}), ("tensor_community", {}), ("local_structure_multiview", {}), ("link_content", {}), ("joint_nmf", {"max_iter": 3}),
+):
+    query()(_compared(_method, **_options))
