@@ -72,21 +72,26 @@ def kernel_step(hg: Hypergraph, assign: DataFrame, self_link: str = "keep") -> D
     return _nearest(distances)
 
 
-def kernel_refine(hg: Hypergraph, assign: DataFrame, tol: float = 1e-4, max_iter: int = 20, self_link: str = "keep", moved_share: float = 0.0) -> RefineResult:
+def kernel_refine(
+    hg: Hypergraph, assign: DataFrame, tol: float = 1e-4, max_iter: int = 20, self_link: str = "keep", moved_share: float = 0.0, k: int | None = None
+) -> RefineResult:
     """Batch steps until the objective changes by less than ``tol`` of itself.
 
     With the vertex's own link kept the objective cannot rise; the best
-    partition met is returned in any case.  Each step is written to the shared
+    partition met is returned in any case.  A cluster that is lost counts as a
+    cut of 1, as in the trace form: without that, one cluster for all would win.
+    ``k`` is the number of clusters asked for, by default that of the start.  Each step is written to the shared
     folder; the driver sees two numbers a step.
     """
     now = cut(assign.select("v", "c"), "assign")
-    value = _value(hg, now)
+    k = now.select("c").distinct().count() if k is None else k
+    value = _value(hg, now, k)
     best, history = RefineResult(now, value), [(0, value, 0)]
     total = None
     for step in range(1, max_iter + 1):
         after = cut(kernel_step(hg, now, self_link), "assign")
         moved = after.join(now.select("v", F.col("c").alias("was")), "v").where("c <> was").count()
-        new = _value(hg, after)
+        new = _value(hg, after, k)
         history.append((step, new, moved))
         if new < best.hncut:
             best = RefineResult(after, new)
@@ -98,9 +103,9 @@ def kernel_refine(hg: Hypergraph, assign: DataFrame, tol: float = 1e-4, max_iter
     return best
 
 
-def _value(hg: Hypergraph, assign: DataFrame) -> float:
-    row = cluster_stats(hg, assign).agg(F.sum(F.col("hcut") / F.col("vol")).alias("x")).first()
-    return float(row["x"] or 0.0)
+def _value(hg: Hypergraph, assign: DataFrame, k: int) -> float:
+    row = cluster_stats(hg, assign).agg(F.sum(F.col("hcut") / F.col("vol")).alias("x"), F.count(F.lit(1)).alias("n")).first()
+    return float(row["x"] or 0.0) + max(0, k - row["n"])
 
 
 def init_assign(vertices: DataFrame, k: int, how: str = "hash", seed: int = 0) -> DataFrame:

@@ -21,7 +21,7 @@ class ClusterResult:
     trace: list[tuple[int, int, float, float]] = field(default_factory=list)
 
 
-def uncoarsen(levels: list[Level], assign: DataFrame, tol: float = 1e-4, max_iter: int = 20, escape: int = 3) -> ClusterResult:
+def uncoarsen(levels: list[Level], assign: DataFrame, k: int, tol: float = 1e-4, max_iter: int = 20, escape: int = 3) -> ClusterResult:
     """Refine at the coarsest level, then project and refine down to the given hypergraph.
 
     A level at which next to no vertex moves is tried again for a few steps
@@ -33,12 +33,12 @@ def uncoarsen(levels: list[Level], assign: DataFrame, tol: float = 1e-4, max_ite
         level = levels[depth]
         if depth < len(levels) - 1:
             assign = project(assign, levels[depth + 1].to)
-        result = kernel_refine(level.hg, assign, tol, max_iter)
+        result = kernel_refine(level.hg, assign, tol, max_iter, k=k)
         before = result.history[0][1]
         if escape and sum(h[2] for h in result.history) < 0.001 * level.n:
-            freed = kernel_refine(level.hg, result.assign, tol, escape, self_link="drop")
+            freed = kernel_refine(level.hg, result.assign, tol, escape, self_link="drop", k=k)
             if freed.hncut < result.hncut:
-                result = kernel_refine(level.hg, freed.assign, tol, max_iter)
+                result = kernel_refine(level.hg, freed.assign, tol, max_iter, k=k)
         assign = result.assign
         trace.append((depth, level.n, before, result.hncut))
     return ClusterResult(assign, result.hncut, trace)
@@ -54,7 +54,7 @@ def multilevel_cut(
     """
     if max_levels == 0:
         hg = hg.saved("single")
-        found = kernel_refine(hg, init_assign(hg.vertices, k, "hash", seed), tol, max_iter)
+        found = kernel_refine(hg, init_assign(hg.vertices, k, "hash", seed), tol, max_iter, k=k)
         return ClusterResult(found.assign, found.hncut, [(0, hg.vertices.count(), found.history[0][1], found.hncut)])
     levels = coarsen(hg, k, ratio, max_levels, matching, stop, absolute, driver_pairs)
-    return uncoarsen(levels, base_partition(levels[-1].hg, k, base, seed), tol, max_iter)
+    return uncoarsen(levels, base_partition(levels[-1].hg, k, base, seed), k, tol, max_iter)

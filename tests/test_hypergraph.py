@@ -122,6 +122,14 @@ def test_refinement_never_rises(spark):
         assert found.hncut == pytest.approx(min(values))
 
 
+def test_lost_clusters_don_t_pay(spark):
+    hg = random_hypergraph(spark, seed=6).saved()
+    start = ke.init_assign(hg.vertices, 4, "hash", 1)
+    found = ke.kernel_refine(hg, start, max_iter=4, self_link="drop", k=4)
+    lost = 4 - found.assign.select("c").distinct().count()
+    assert found.hncut == pytest.approx(cuts.cut_value(hg, found.assign) + lost) and found.hncut <= cuts.cut_value(hg, start) + 1e-9
+
+
 def test_general_kernel_is_the_same_method(spark):
     hg = random_hypergraph(spark, n=12, m=14, seed=4).saved()
     start = ke.init_assign(hg.vertices, 2, "hash", 1)
