@@ -127,7 +127,8 @@ def test_lost_clusters_don_t_pay(spark):
     start = ke.init_assign(hg.vertices, 4, "hash", 1)
     found = ke.kernel_refine(hg, start, max_iter=4, self_link="drop", k=4)
     lost = 4 - found.assign.select("c").distinct().count()
-    assert found.hncut == pytest.approx(cuts.cut_value(hg, found.assign) + lost) and found.hncut <= cuts.cut_value(hg, start) + 1e-9
+    gone = 4 - start.select("c").distinct().count()
+    assert found.hncut == pytest.approx(cuts.cut_value(hg, found.assign) + lost) and found.hncut <= cuts.cut_value(hg, start) + gone + 1e-9
 
 
 def test_general_kernel_is_the_same_method(spark):
