@@ -13,6 +13,7 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 
 SETTING = "spark.checkpoint.dir"
+_MADE: list[str] = []
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -37,4 +38,21 @@ def cut(df: DataFrame, name: str) -> DataFrame:
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    _MADE.append(path)
     return spark.read.schema(df.schema).parquet(path)
+
+
+def made() -> list[str]:
+    """Paths of the tables written so far by this driver, in order."""
+    return list(_MADE)
+
+
+def remove(spark: SparkSession, paths: list[str], but: DataFrame | None = None) -> None:
+    """Delete tables that no result needs any more, except those ``but`` reads from."""
+    needed = but.inputFiles() if but is not None else []
+    conf = spark.sparkContext._jsc.hadoopConfiguration()
+    for path in paths:
+        if not any(path.rsplit("/", 1)[-1] in name for name in needed):
+            target = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+            target.getFileSystem(conf).delete(target, True)
+            _MADE.remove(path)
