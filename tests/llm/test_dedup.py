@@ -173,3 +173,45 @@ def test_line_matches_are_symmetric_in_partitions(spark):
     df = spark.read.parquet("/root/testdata/sf0.001/documents.parquet")
     one = line_report(df).agg(F.sum("n_removed")).first()[0]
     assert one == line_report(df.repartition(5)).agg(F.sum("n_removed")).first()[0]
+
+
+def edit_distance(a, b):
+    row = list(range(len(b) + 1))
+    for i, x in enumerate(a, 1):
+        last, row[0] = row[0], i
+        for j, y in enumerate(b, 1):
+            last, row[j] = row[j], min(row[j] + 1, row[j - 1] + 1, last + (x != y))
+    return row[-1]
+
+
+def alike(a, b):
+    return 10 * edit_distance(a, b) <= max(len(a), len(b))
+
+
+def edited(rng, line, edits):
+    """So many letters at random places changed, put in or taken out."""
+    out = list(line)
+    for _ in range(edits):
+        i, what = rng.choice([j for j, c in enumerate(out) if c != " "]), rng.random()
+        out[i] = rng.choice("abcdefghijklmnopqrstuvwxyz") + (out[i] if 0.6 < what < 0.8 else "") if what < 0.8 else ""
+    return " ".join("".join(out).split())
+
+
+@pytest.mark.parametrize("edits", ["1", "2", "5 %", "10 %"])
+def test_line_recall_against_brute_force(spark, edits):
+    rng = random.Random(edits)
+    vocabulary = ["".join(rng.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(rng.randrange(2, 10))) for _ in range(3000)]
+    rows = []
+    for i in range(240):
+        line = " ".join(rng.choice(vocabulary) for _ in range(5 + i % 56))
+        most = len(line) // 10
+        other = edited(rng, line, min(most, int(edits)) if edits.isdigit() else max(1, most * int(edits[:-2]) // 10))
+        if len(other.split()) >= 5 and alike(line, other):
+            rows += [(2 * i, line), (2 * i + 1, other)]
+    got = {r["id"]: r["n_removed"] for r in line_report(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    texts = dict(rows)
+    want = [i for i in texts if i % 2 and texts[i] != texts[i - 1]]
+    found = sum(got[i] for i in want) / len(want)
+    print(f"recall at {edits} edits: {found:.3f} of {len(want)} pairs")
+    assert all(got[i] == 0 for i in texts if i % 2 == 0)
+    assert found >= (0.9 if edits == "10 %" else 0.97)
