@@ -215,3 +215,15 @@ def test_line_recall_against_brute_force(spark, edits):
     print(f"recall at {edits} edits: {found:.3f} of {len(want)} pairs")
     assert all(got[i] == 0 for i in texts if i % 2 == 0)
     assert found >= (0.9 if edits == "10 %" else 0.97)
+
+
+def test_one_measure_for_lines_of_all_lengths(spark):
+    rng = random.Random(4)
+    word = lambda: "".join(rng.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(7))
+    border, spread = [word() for _ in range(64)], [word() for _ in range(120)]
+    wrong = [w[:3] + "0" + w[4:] if i % 8 == 0 else w for i, w in enumerate(spread)]
+    short = [w[:3] + "0" + w[4:] if i % 8 == 0 else w for i, w in enumerate(border)]
+    unlike = [w if i % 4 else word() for i, w in enumerate(spread)]
+    lines = [border, [*border, word()], short, spread, wrong, unlike]
+    df = spark.createDataFrame([(i, " ".join(w)) for i, w in enumerate(lines)], "doc_id long, text string")
+    assert {r["id"]: r["n_removed"] for r in line_report(df).collect()} == {0: 0, 1: 1, 2: 1, 3: 0, 4: 1, 5: 0}
