@@ -14,7 +14,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from hyperclust.llm.labelled import fold
-from hyperclust.llm.line_dedup import line_dedup
+from hyperclust.llm.line_dedup import LinePlan, line_dedup
 from hyperclust.llm.near_dedup import near_dedup
 from hyperclust.llm.packing import pack
 from hyperclust.llm.quality import filter_documents, fit_quality
@@ -56,7 +56,7 @@ def keep_good(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 @_stage
 def drop_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """All documents, their texts without lines that an earlier document has in like form."""
-    return line_dedup(docs)
+    return line_dedup(docs, LinePlan(short_copies=True))
 
 
 @_stage

@@ -19,9 +19,9 @@ def op1_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op2_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    from hyperclust.llm.line_dedup import line_report
+    from hyperclust.llm.line_dedup import LinePlan, line_report
 
-    return line_report(load(spark, sf_dir, "documents")).select(
+    return line_report(load(spark, sf_dir, "documents"), LinePlan(short_copies=True)).select(
         F.col("id").alias("doc_id"), "n_lines", "n_removed", F.sha2(F.col("kept_text").cast("binary"), 256).alias("kept_sha256")
     )
 

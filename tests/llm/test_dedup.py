@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from hyperclust.llm.automaton import SuffixAutomaton
 from hyperclust.llm.exact_dedup import exact_dedup, exact_groups
-from hyperclust.llm.line_dedup import line_dedup, line_report
+from hyperclust.llm.line_dedup import LinePlan, line_dedup, line_report
 from hyperclust.llm.near_dedup import MinHashPlan, near_dedup, near_duplicates, shingle_set, words_of
 from hyperclust.llm.substring_dedup import SpanPlan, removal_report, substring_dedup
 
@@ -227,3 +227,11 @@ def test_one_measure_for_lines_of_all_lengths(spark):
     lines = [border, [*border, word()], short, spread, wrong, unlike]
     df = spark.createDataFrame([(i, " ".join(w)) for i, w in enumerate(lines)], "doc_id long, text string")
     assert {r["id"]: r["n_removed"] for r in line_report(df).collect()} == {0: 0, 1: 1, 2: 1, 3: 0, 4: 1, 5: 0}
+
+
+def test_short_copies_go(spark):
+    han = "".join(chr(0x4E00 + 37 * i % 5000) for i in range(60))
+    lines = ["Short one", "short  ONE!", "other one", han, han, han[:30] + "丁" + han[31:], "", "", " ... ", " ... ", han[::-1]]
+    df = spark.createDataFrame(list(enumerate(lines)), "doc_id long, text string")
+    got = line_report(df, LinePlan(short_copies=True)).where("n_removed > 0").collect()
+    assert {r["id"] for r in got} == {1, 4, 5}
