@@ -533,6 +533,20 @@ def coassociation_pairs(spark, d):
     return p.join(q, F.expr("i < j and (x1 = x2 or y1 = y2)")).select("i", "j", w.alias("w"))
 
 
+@query("""WITH a AS (SELECT doc_id AS v, lang AS x, doc_id % 4 AS y, concat(lang, ':', doc_id % 4) AS cell FROM documents)
+SELECT least(p.cell, q.cell) AS one, greatest(p.cell, q.cell) AS two, (CASE WHEN p.x = q.x THEN 0.5e0 ELSE 0 END) + (CASE WHEN p.y = q.y THEN 0.5e0 ELSE 0 END) AS w, count(*) AS n
+FROM a p JOIN a q ON p.v < q.v AND (p.x = q.x OR p.y = q.y) GROUP BY 1, 2, 3""")
+def coassociation_cells(spark, d):
+    """How often all objects meet in two partitions, as pairs of cells of both: the whole relation without its rows."""
+    y = F.pmod("doc_id", F.lit(4))
+    cells = load(spark, d, "documents").groupBy(F.col("lang").alias("x"), y.alias("y")).agg(F.count(F.lit(1)).alias("n")).withColumn("cell", F.concat("x", F.lit(":"), "y"))
+    p, q = (cells.select(*[F.col(c).alias(c + i) for c in cells.columns]) for i in ("1", "2"))
+    w = F.when(F.col("x1") == F.col("x2"), 0.5).otherwise(0.0) + F.when(F.col("y1") == F.col("y2"), 0.5).otherwise(0.0)
+    n = F.when(F.col("cell1") == F.col("cell2"), F.expr("n1 * (n1 - 1) div 2")).otherwise(F.col("n1") * F.col("n2"))
+    met = p.join(q, F.expr("cell1 <= cell2 and (x1 = x2 or y1 = y2)"))
+    return met.select(F.col("cell1").alias("one"), F.col("cell2").alias("two"), w.alias("w"), n.alias("n")).where("n > 0")
+
+
 # -- measures
 
 CONT = "ct AS (SELECT lang AS t, source AS c, count(*) AS n FROM documents GROUP BY lang, source)"

@@ -88,3 +88,11 @@ def test_oracle(spark, name):
     assert sorted(got.columns) == sorted(names)
     plain = lambda x: float(x) if isinstance(x, (int, float)) and not isinstance(x, bool) else x
     assert sorted([tuple(map(plain, r)) for r in got.select(*names).collect()], key=str) == sorted([tuple(map(plain, r)) for r in want.fetchall()], key=str)
+
+
+def test_coassociation_covers_all_documents(spark):
+    from hyperclust import queries
+
+    docs = spark.read.parquet(f"{SF}/documents.parquet").select("lang", "doc_id").collect()
+    want = sum(a["lang"] == b["lang"] or a["doc_id"] % 4 == b["doc_id"] % 4 for i, a in enumerate(docs) for b in docs[:i])
+    assert want == sum(r["n"] for r in queries.QUERIES["coassociation_cells"](spark, SF).collect())
