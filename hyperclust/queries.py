@@ -743,7 +743,7 @@ def multilevel_cut_documents(spark, d):
 
 @query()
 def multilevel_cut_baskets(spark, d):
-    found = multilevel_cut(baskets(spark, d), 6, max_iter=5)
+    found = multilevel_cut(baskets(spark, d), 6)
     return spark.createDataFrame([(i, n, b, a) for i, n, b, a in found.trace], "level int, vertices long, before double, after double")
 
 
@@ -751,14 +751,14 @@ def multilevel_cut_baskets(spark, d):
 def joint_documents_labels(spark, d):
     from hyperclust.experiments import documents_bundle, run_method
 
-    return spark.createDataFrame(run_method(documents_bundle(spark, d), "joint_p", 0, 0, max_iter=4), "method string, dataset string, mask int, run int, metric string, value double, seconds double, status string")
+    return spark.createDataFrame(run_method(documents_bundle(spark, d), "joint_p", 0, 0), "method string, dataset string, mask int, run int, metric string, value double, seconds double, status string")
 
 
 @query()
 def joint_planted_pairs(spark, d):
     hg, truth, view = planted(spark, 4, 300, 600, 4, 1)
     hg = hg.saved()
-    result = JointModel(4, max_iter=3).fit([view], [vi.Relation(hg=hg)], pairs=su.sample_pairs(truth, 300, 1), objects=truth.select("v"))
+    result = JointModel(4).fit([view], [vi.Relation(hg=hg)], pairs=su.sample_pairs(truth, 300, 1), objects=truth.select("v"))
     return me.contingency(truth, result.assign)
 
 
@@ -784,7 +784,28 @@ def _compared(method: str, **options) -> Query:
 
 
 for _method, _options in (
-    ("balanced_multilevel", {}), ("spectral_hypergraph", {}), ("large_edge_cluster", {"iters": 3}), ("spectral_ensemble", {}), ("max_margin_pairs", {"pairs": 300}),
-    ("pair_completion", {"pairs": 300}), ("label_propagation", {}), ("partition_level", {}), ("tensor_community", {}), ("local_structure_multiview", {}), ("link_content", {}), ("joint_nmf", {"max_iter": 3}),
+    ("balanced_multilevel", {}), ("spectral_hypergraph", {}), ("large_edge_cluster", {}), ("spectral_ensemble", {}), ("max_margin_pairs", {"pairs": 300}),
+    ("pair_completion", {"pairs": 300}), ("label_propagation", {}), ("partition_level", {}), ("tensor_community", {}), ("local_structure_multiview", {}), ("link_content", {}), ("joint_nmf", {}),
 ):
     query()(_compared(_method, **_options))
+
+
+# -- comparison methods on the whole given tables, by default options: rows only
+
+
+def _on_tables(bundle: str, method: str) -> Query:
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        from hyperclust import experiments
+
+        return spark.createDataFrame(experiments.run_method(getattr(experiments, f"{bundle}_bundle")(spark, d), method, 0, 0), experiments.RUNS_SCHEMA)
+
+    run.__name__ = f"{bundle}_{method}"
+    return run
+
+
+for _bundle in ("documents", "baskets", "vectors", "orders"):
+    for _method in (
+        "balanced_multilevel", "spectral_hypergraph", "large_edge_cluster", "spectral_ensemble", "max_margin_pairs", "pair_completion",
+        "label_propagation", "partition_level", "tensor_community", "local_structure_multiview", "link_content", "joint_nmf", "joint_s",
+    ):
+        query()(_on_tables(_bundle, _method))

@@ -96,3 +96,14 @@ def test_coassociation_covers_all_documents(spark):
     docs = spark.read.parquet(f"{SF}/documents.parquet").select("lang", "doc_id").collect()
     want = sum(a["lang"] == b["lang"] or a["doc_id"] % 4 == b["doc_id"] % 4 for i, a in enumerate(docs) for b in docs[:i])
     assert want == sum(r["n"] for r in queries.QUERIES["coassociation_cells"](spark, SF).collect())
+
+
+@pytest.mark.parametrize("name", ["documents_label_propagation", "baskets_joint_nmf", "vectors_joint_s", "orders_link_content"])
+def test_methods_take_the_given_tables(spark, monkeypatch, name):
+    from hyperclust import experiments, queries
+
+    bundle, method = name.split("_", 1)
+    monkeypatch.setattr(experiments, f"{bundle}_bundle", lambda spark, d: (bundle, d))
+    monkeypatch.setattr(experiments, "run_method", lambda b, m, mask, run, **options: [(m, "|".join(b), mask, run, str(options), 0.0, 0.0, "ok")])
+    row = queries.QUERIES[name](spark, SF).first()
+    assert (row["method"], row["dataset"], row["metric"]) == (method, f"{bundle}|{SF}", "{}")
