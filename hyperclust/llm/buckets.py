@@ -6,6 +6,12 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 
+def fresh(df: DataFrame, n: int) -> list[str]:
+    """``n`` column names that ``df`` doesn't have, in any case."""
+    taken = {c.lower() for c in df.columns}
+    return [c for c in (f"_{i}" for i in range(len(taken) + n)) if c not in taken][:n]
+
+
 def mixed_members(members: DataFrame) -> DataFrame:
     """Rows of buckets that hold more than one component.
 

@@ -13,12 +13,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from xxhash import xxh64_intdigest
 
-from hyperclust.llm.buckets import across_components, mixed_members
+from hyperclust.llm.buckets import fresh
 from hyperclust.operators.components import connected_components
 from hyperclust.plans.materialize import cut
 
 _CHUNK = 256
-_REMEMBERED = 1_000_000
 _M1, _M2 = np.uint64(0xFF51AFD7ED558CCD), np.uint64(0xC4CEB9FE1A85EC53)
 
 
@@ -56,8 +55,8 @@ class MinHashPlan:
     batch: int = 32
     miss: float = 1e-5
     seed: int = 7
-    #: Pairs of a bucket, outside its largest component, from which they are decided inside the join.
-    hot: int = 4096
+    #: Members of a bucket compared with each other at a time; a larger bucket is met block by block.
+    block: int = 512
 
     @property
     def size(self) -> int:
@@ -80,20 +79,12 @@ class MinHashPlan:
         return out
 
 
-class _Hashes(dict):
-    def __missing__(self, word: bytes) -> int:
-        if len(self) >= _REMEMBERED:
-            self.clear()
-        self[word] = value = xxh64_intdigest(word)
-        return value
-
-
 class Sketcher:
     """Signatures and band keys of texts."""
 
     def __init__(self, plan: MinHashPlan) -> None:
         draw = np.random.default_rng(plan.seed)
-        self.plan, self.hashes = plan, _Hashes()
+        self.plan = plan
         self.scale = draw.integers(0, 1 << 32, plan.size, np.uint64).astype(np.uint32) | np.uint32(1)
         self.shift = draw.integers(0, 1 << 32, plan.size, np.uint64).astype(np.uint32)
         self.place = draw.integers(0, 1 << 63, plan.width, np.uint64) * np.uint64(2) + np.uint64(1)
@@ -105,7 +96,7 @@ class Sketcher:
         width = self.plan.width
         if len(words) < width:
             return np.array([xxh64_intdigest(b" ".join(words), seed=len(words))], np.uint64)
-        h = np.fromiter(map(self.hashes.__getitem__, words), np.uint64, len(words))
+        h = np.fromiter(map(xxh64_intdigest, words), np.uint64, len(words))
         n = len(words) - width + 1
         total = h[:n] * self.place[0]
         for i in range(1, width):
@@ -130,68 +121,117 @@ class Sketcher:
         least = self.signature(shingles)
         keys = _mix((least.reshape(self.plan.bands, self.plan.rows).astype(np.uint64) * self.fold).sum(1) + self.band)
         short = ((least * np.uint32(0x9E3779B1)) >> np.uint32(16)).astype("<u2")
-        return len(shingles), hashlib.md5(b" ".join(words)).digest(), short.tobytes(), keys.view(np.int64)
+        return len(shingles), hashlib.sha256(b" ".join(words)).digest(), short.tobytes(), keys.view(np.int64)
+
+
+def _own(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """``(id, mark, text)``: a row is known by its id, null included, and a hash of its text."""
+    text = F.coalesce(F.col(text_col), F.lit(""))
+    return docs.select(F.col(id_col).cast("long").alias("id"), F.xxhash64(text).alias("mark"), text.alias("text"))
 
 
 def sketches(docs: DataFrame, plan: MinHashPlan, id_col: str, text_col: str) -> DataFrame:
+    """``(id, mark, n, words, sig, keys)``, one row per input row; ``words`` is a digest of all words."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sketcher = Sketcher(plan)
         for batch in batches:
-            rows = [sketcher.sketch(t) for t in batch.column(1).to_pylist()]
+            rows = [sketcher.sketch(t) for t in batch.column(2).to_pylist()]
             n, words, sig, keys = zip(*rows, strict=True) if rows else ((), (), (), ())
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0), pa.array(n, pa.int64()), pa.array(words, pa.binary()), pa.array(sig, pa.binary()), pa.array(keys, pa.list_(pa.int64()))],
-                ["id", "n", "words", "sig", "keys"],
+                [*batch.columns[:2], pa.array(n, pa.int64()), pa.array(words, pa.binary()), pa.array(sig, pa.binary()), pa.array(keys, pa.list_(pa.int64()))],
+                ["id", "mark", "n", "words", "sig", "keys"],
             )
 
-    thin = docs.where(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
-    return thin.mapInArrow(run, "id long, n long, words binary, sig binary, keys array<long>")
+    return _own(docs, id_col, text_col).mapInArrow(run, "id long, mark long, n long, words binary, sig binary, keys array<long>")
+
+
+def _matrix(column: pa.Array, size: int) -> np.ndarray:
+    """Signatures of a column, one row each."""
+    return np.frombuffer(b"".join(column.to_pylist()), "<u2").reshape(-1, size)
+
 
+def _alive(left: np.ndarray, right: np.ndarray, steps: list[tuple[int, int]]) -> np.ndarray:
+    """Rows of two signature tables that no batch of hashes rules out, batch after batch."""
+    alive, equal, at = np.arange(len(left)), np.zeros(len(left), np.int64), 0
+    for end, least in steps:
+        equal[alive] += (left[alive, at:end] == right[alive, at:end]).sum(1)
+        alive, at = alive[equal[alive] >= least], end
+    return alive
 
-def _prune(pairs: DataFrame, sigs: DataFrame, plan: MinHashPlan) -> DataFrame:
+
+def _prune(pairs: DataFrame, reps: DataFrame, plan: MinHashPlan) -> DataFrame:
     """Pairs that no batch of signature hashes rules out."""
     steps, size = plan.required(), plan.size
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            left, right = (np.frombuffer(b"".join(batch.column(i).to_pylist()), "<u2").reshape(-1, size) for i in (2, 3))
-            alive, equal, at = np.arange(len(left)), np.zeros(len(left), np.int64), 0
-            for end, least in steps:
-                equal[alive] += (left[alive, at:end] == right[alive, at:end]).sum(1)
-                alive, at = alive[equal[alive] >= least], end
-            yield pa.RecordBatch.from_arrays([batch.column(i).take(pa.array(alive)) for i in (0, 1)], ["a", "b"])
-
-    one = sigs.select(F.col("id").alias("a"), F.col("sig").alias("sig_a"))
-    two = sigs.select(F.col("id").alias("b"), F.col("sig").alias("sig_b"))
-    return pairs.join(one, "a").join(two, "b").select("a", "b", "sig_a", "sig_b").mapInArrow(run, "a long, b long")
-
-
-def _texts(docs: DataFrame, ids: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """``(id, text)`` of the documents among ``ids(need)``."""
-    thin = docs.select(F.col(id_col).cast("long").alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
-    # the ids grow with the corpus, so they are never broadcast
-    return cut(thin.join(ids.distinct().hint("merge"), F.col("id") == F.col("need"), "left_semi"), "pair-texts")
+            alive = pa.array(_alive(_matrix(batch.column(2), size), _matrix(batch.column(3), size), steps))
+            yield pa.RecordBatch.from_arrays([batch.column(i).take(alive) for i in (0, 1)], ["a", "b"])
 
+    one = reps.select(F.col("id").alias("a"), F.col("sig").alias("sig_a"))
+    two = reps.select(F.col("id").alias("b"), F.col("sig").alias("sig_b"))
+    return pairs.join(one, "a").join(two, "b").select("a", "b", "sig_a", "sig_b").mapInArrow(run, "a long, b long")
 
-def _ends(pairs: DataFrame) -> DataFrame:
-    return pairs.select(F.col("a").alias("need")).unionByName(pairs.select(F.col("b").alias("need"))).distinct()
 
+def _across(mixed: DataFrame, plan: MinHashPlan) -> DataFrame:
+    """Pairs ``(a, b)`` of a bucket, of different components, that no batch of signature hashes rules out.
 
-def _sets(texts: DataFrame, plan: MinHashPlan) -> DataFrame:
-    """``(id, set)``: the 64-bit hashes of a text's shingles."""
+    ``mixed(key, id, c, n, sig, held)`` holds whole buckets.  A bucket is dealt
+    into blocks of about ``plan.block`` members and each pair of blocks is met
+    once, in a task that holds those two blocks alone; a bucket of any size
+    costs rows in proportion to members times blocks, and only survivors leave.
+    """
+    steps, size, percent = plan.required(), plan.size, plan.threshold_percent
+    parts = F.ceil(F.col("held") / plan.block).cast("int")
+    mine = F.pmod(F.xxhash64("id"), parts).cast("int")
+    dealt = mixed.select("key", "id", "c", "n", "sig", mine.alias("mine"), F.explode(F.sequence(F.lit(0), parts - 1)).alias("other"))
+    dealt = dealt.select("key", F.least("mine", "other").alias("low"), F.greatest("mine", "other").alias("high"), (F.col("mine") < F.col("other")).alias("first"), "id", "c", "n", "sig")
+    dealt = dealt.repartition("key", "low", "high").sortWithinPartitions("key", "low", "high")
+
+    def survivors(rows: pa.Table) -> tuple[np.ndarray, np.ndarray]:
+        low, high = rows.column("low")[0].as_py(), rows.column("high")[0].as_py()
+        ids, c, n = (rows.column(x).to_numpy() for x in ("id", "c", "n"))
+        sig, first = _matrix(rows.column("sig"), size), rows.column("first").to_numpy()
+        left = np.arange(len(ids)) if low == high else np.flatnonzero(first)
+        right = left if low == high else np.flatnonzero(~first)
+        a, b = [], []
+        for i in left.tolist():
+            with_ = right[right > i] if low == high else right
+            small, large = np.minimum(n[with_], n[i]), np.maximum(n[with_], n[i])
+            with_ = with_[(c[with_] != c[i]) & (100 * small >= percent * large)]
+            with_ = with_[_alive(np.broadcast_to(sig[i], (len(with_), size)), sig[with_], steps)]
+            a.append(np.minimum(ids[i], ids[with_]))
+            b.append(np.maximum(ids[i], ids[with_]))
+        return np.concatenate(a or [ids[:0]]), np.concatenate(b or [ids[:0]])
+
+    def found(tables: list[pa.Table]) -> pa.RecordBatch:
+        ends = zip(*map(survivors, tables), strict=True) if tables else ([], [])
+        return pa.RecordBatch.from_arrays([pa.array(np.concatenate(x) if x else [], pa.int64()) for x in ends], ["a", "b"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        sketcher = Sketcher(plan)
+        held: list[pa.Table] = []
         for batch in batches:
-            sets = [sketcher.shingles(words).view(np.int64) if (words := words_of(t)) else [] for t in batch.column(1).to_pylist()]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sets, pa.list_(pa.int64()))], ["id", "set"])
+            table = pa.concat_tables([*held, pa.Table.from_batches([batch])])
+            if not len(table):
+                continue
+            place = np.stack([table.column(x).to_numpy().astype(np.int64) for x in ("key", "low", "high")])
+            cuts = [0, *(np.flatnonzero((place[:, 1:] != place[:, :-1]).any(0)) + 1).tolist()]
+            held = [table.slice(cuts[-1])]
+            yield found([table.slice(at, to - at) for at, to in zip(cuts, cuts[1:], strict=False)])
+        yield found(held)
 
-    return texts.select("id", "text").mapInArrow(run, "id long, set array<long>")
+    return dealt.mapInArrow(run, "a long, b long").distinct()
 
 
-def _verify(pairs: DataFrame, texts: DataFrame, plan: MinHashPlan) -> DataFrame:
+def _verify(pairs: DataFrame, reps: DataFrame, docs: DataFrame, plan: MinHashPlan, id_col: str, text_col: str) -> DataFrame:
     """Pairs whose full shingle sets reach the threshold, as edges ``(u, v)``."""
     percent, width = plan.threshold_percent, plan.width
+    ends = pairs.select(F.col("a").alias("id")).unionByName(pairs.select(F.col("b").alias("id"))).distinct()
+    # the ids grow with the corpus, so they are never broadcast
+    wanted = ends.hint("merge").join(reps.select("id", F.col("of").alias("_of"), F.col("mark").alias("_mark")), "id").withColumnRenamed("id", "_class")
+    found = _own(docs, id_col, text_col).join(wanted.hint("merge"), (F.col("mark") == F.col("_mark")) & F.col("id").eqNullSafe(F.col("_of")))
+    texts = cut(found.select(F.col("_class").alias("id"), "text", "mark").dropDuplicates(["id"]), "pair-texts")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: tuple[int | None, set] = (None, set())
@@ -212,76 +252,97 @@ def _verify(pairs: DataFrame, texts: DataFrame, plan: MinHashPlan) -> DataFrame:
     return cut(pairs.join(one, "a").join(two, "b").select("a", "b", "text_a", "text_b").mapInArrow(run, "u long, v long"), "links")
 
 
+def _open(pairs: DataFrame, parts: DataFrame) -> DataFrame:
+    """Pairs whose ends lie in different components."""
+    one, two = (parts.select(F.col("id").alias(x), F.col("component").alias("c_" + x)) for x in ("a", "b"))
+    joined = pairs.join(one, "a", "left").join(two, "b", "left")
+    return joined.where(F.coalesce("c_a", "a") != F.coalesce("c_b", "b")).select("a", "b")
+
+
 def _fits(a: str, b: str, plan: MinHashPlan) -> str:
     """Set sizes that allow the threshold at all."""
     return f"100 * least({a}, {b}) >= {plan.threshold_percent} * greatest({a}, {b})"
 
 
-def near_duplicates(docs: DataFrame, plan: MinHashPlan | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``(id, n_shingles, component, kept)``, one row per input row.
-
-    1. Texts of equal words form a class; its least id stands for it.
-    2. Classes that share a band key are candidates.  Each is compared only with
-       the leader of its bucket, the member that meets most others in all
-       buckets: signature batches rule pairs out, full sets decide.  The links
-       give first components.
-    3. In a bucket with members of different components, pairs across components
-       are candidates for the same tests; where they are many, full sets decide
-       at once, inside the join.  Together with 2 each pair
-       that shares a band has been decided or lies within one component, so no
-       link between components is lost, while a bucket of mutual copies costs
-       its size and not its square.
-
-    Texts without words have no shingles and stand alone.  Rows with a null id
-    are left out.  Rows that repeat an id get the same component.
-    """
-    plan = plan or MinHashPlan()
+def _classes(docs: DataFrame, plan: MinHashPlan, id_col: str, text_col: str) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """Sketches, classes ``(words, class, least)`` and components ``(id, component)`` of classes."""
     table = cut(sketches(docs, plan, id_col, text_col), "sketches")
     # written, so that joins on a text that very many rows hold can be split
-    classes = cut(table.where("n > 0").groupBy("words").agg(F.min("id").alias("rep")), "classes")
-    reps = cut(
-        table.where("n > 0").join(classes.select(F.col("rep"), F.col("words").alias("of")), (F.col("id") == F.col("rep")) & (F.col("words") == F.col("of")), "left_semi")
-        .dropDuplicates(["id"]), "class-sketches",
-    )
+    classes = table.where("n > 0").groupBy("words").agg(F.min("id").alias("least"), F.first(F.struct("id", "mark", "n", "sig", "keys")).alias("one"))
+    reps = cut(classes.select("words", "least", "one.*").withColumnRenamed("id", "of").withColumn("id", F.monotonically_increasing_id()), "classes")
     keyed = reps.select(F.explode("keys").alias("key"), "id", "n")
     shared = keyed.groupBy("key").agg(F.count(F.lit(1)).alias("held")).where("held > 1")
     buckets = cut(keyed.join(shared, "key"), "buckets")
     # the text that others are copies of meets most of them, so the member with most company leads
     company = buckets.groupBy("id").agg(F.sum("held").alias("company"))
     leaders = buckets.select("key", "id", "n").join(company, "id").groupBy("key").agg(F.max(F.struct("company", (-F.col("id")).alias("order"), "id", "n")).alias("lead"))
-    buckets = cut(buckets.select("key", "id", "n").join(leaders, "key"), "led-buckets")
-
-    star = buckets.where("id <> lead.id").where(_fits("n", "lead.n", plan)).select(F.least("lead.id", "id").alias("a"), F.greatest("lead.id", "id").alias("b")).distinct()
-    star = cut(_prune(star, reps.select("id", "sig"), plan), "star-pairs")
-    links = _verify(star, _texts(docs, _ends(star), id_col, text_col), plan)
-    found = cut(connected_components(links), "components")
-
-    members = buckets.select("key", "id", "n").join(found, "id", "left").withColumn("c", F.coalesce("component", "id")).drop("component")
-    mixed = cut(mixed_members(members), "mixed-buckets")
-    fits = _fits("n_x", "n_y", plan)
-    across = across_components(mixed.where(F.col("load") < plan.hot), ["n"], fits)
-    across = across.select(F.least("id_x", "id_y").alias("a"), F.greatest("id_x", "id_y").alias("b")).distinct().join(star, ["a", "b"], "left_anti")
-    across = cut(_prune(across, reps.select("id", "sig"), plan), "cross-pairs")
-    crowd = mixed.where(F.col("load") >= plan.hot)
-    ids = _ends(across).unionByName(crowd.select(F.col("id").alias("need")))
-    if not ids.isEmpty():
-        texts = _texts(docs, ids, id_col, text_col)
-        sets = _sets(texts.join(crowd.select(F.col("id").alias("in")).distinct(), F.col("id") == F.col("in"), "left_semi").dropDuplicates(["id"]), plan)
-        # in a crowd of many unlike texts the full sets decide within the join: only links leave it
-        common = F.size(F.array_intersect("set_x", "set_y"))
-        alike = F.expr(fits) & (100 * common >= plan.threshold_percent * (F.col("n_x") + F.col("n_y") - common))
-        close = across_components(crowd.join(sets, "id"), ["n", "set"], alike).select(F.least("id_x", "id_y").alias("u"), F.greatest("id_x", "id_y").alias("v"))
-        more = cut(_verify(across, texts, plan).unionByName(close.distinct()), "cross-links")
-        if not more.isEmpty():
-            found = cut(connected_components(links.unionByName(more)), "components")
-
-    out = table.select("id", "n", "words").join(classes, "words", "left")
-    out = out.join(found.select(F.col("id").alias("rep"), "component"), "rep", "left")
-    component = F.coalesce("component", "rep", "id")
-    return out.select("id", F.col("n").alias("n_shingles"), component.alias("component"), (F.col("id") == component).alias("kept"))
+    buckets = cut(buckets.select("key", "id", "n", "held").join(leaders, "key"), "led-buckets")
+    star = buckets.where("id <> lead.id").where(_fits("n", "lead.n", plan))
+
+    # each class meets the greatest of its leaders first
+    ends = [F.least("lead.id", "id").alias("a"), F.greatest("lead.id", "id").alias("b")]
+    first = star.groupBy("id").agg(F.max("lead").alias("lead")).select(*ends).distinct()
+    first = cut(_prune(first, reps, plan), "first-pairs")
+    links = _verify(first, reps, docs, plan, id_col, text_col)
+    parts = cut(connected_components(links), "components")
+    # then its other leaders, as far as they are not yet in its component
+    rest = _open(star.select(*ends).distinct(), parts)
+    rest = cut(_prune(rest, reps, plan), "star-pairs")
+    links = cut(links.unionByName(_verify(rest, reps, docs, plan, id_col, text_col)), "star-links")
+    parts = cut(connected_components(links), "components")
+
+    members = buckets.select("key", "id", "n", "held").join(parts, "id", "left").withColumn("c", F.coalesce("component", "id")).drop("component")
+    several = members.groupBy("key").agg(F.min("c").alias("low"), F.max("c").alias("high")).where("low <> high").select("key")
+    mixed = cut(members.join(several, "key"), "mixed-buckets")
+    across = cut(_across(mixed.join(reps.select("id", "sig"), "id"), plan), "cross-pairs")
+    if not across.isEmpty():
+        links = links.unionByName(_verify(across, reps, docs, plan, id_col, text_col))
+        parts = cut(connected_components(links), "components")
+    return table, reps.select("words", F.col("id").alias("class"), "least"), parts
+
+
+def _placed(docs: DataFrame, plan: MinHashPlan, id_col: str, text_col: str) -> DataFrame:
+    """``(id, mark, n_shingles, component, kept)``, one row per input row."""
+    table, classes, parts = _classes(docs, plan, id_col, text_col)
+    # the least id of a component; classes without a link stand for themselves
+    joined = classes.join(parts.withColumnRenamed("id", "class"), "class", "left").withColumn("group", F.coalesce("component", "class"))
+    least = joined.groupBy("group").agg(F.min("least").alias("top"))
+    known = cut(joined.select("words", "group").join(least, "group").select("words", "top"), "class-components")
+    out = table.select("id", "mark", "n", "words").join(known, "words", "left")
+    component = F.when(F.col("n") > 0, F.col("top")).otherwise(F.col("id"))
+    return out.select("id", "mark", F.col("n").alias("n_shingles"), component.alias("component"), F.col("id").eqNullSafe(component).alias("kept"))
+
+
+def near_duplicates(docs: DataFrame, plan: MinHashPlan | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """``(id, n_shingles, component, kept)``, one row per input row.
+
+    1. Texts of equal words form a class, known by a SHA-256 of its words.
+    2. Classes that share a band key are candidates.  Each bucket is led by the
+       member that meets most others in all buckets.  A class is compared with
+       the greatest of its leaders first, and with the others only while they
+       lie in another component: signature batches rule pairs out, full sets
+       decide.
+    3. In a bucket with members of different components, all pairs across
+       components go through the same batches, block by block, and then to the
+       full sets.  Together with 2 each pair that shares a band has been decided
+       or lies within one component, so no link between components is lost,
+       while a bucket of mutual copies costs its size and not its square.
+
+    Texts without words have no shingles and stand alone.  ``component`` is the
+    least id in it; null ids count for nothing there, and a component of null ids
+    alone has a null one.  Rows that repeat an id are told apart by their texts.
+    An empty table gives an empty result; further columns are not read.
+    """
+    return _placed(docs, plan or MinHashPlan(), id_col, text_col).drop("mark")
 
 
 def near_dedup(docs: DataFrame, plan: MinHashPlan | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The rows of ``docs`` that stay: one document of each group, with all its columns."""
-    stay = near_duplicates(docs, plan, id_col, text_col).where("kept").select(F.col("id").alias("_stay"))
-    return docs.join(stay.distinct(), F.col(id_col) == F.col("_stay"), "left_semi")
+    """The rows of ``docs`` that stay: one document of each group, with all its columns.
+
+    Rows of equal id and text stay or go together; a row with a null id stays if
+    no row of its group has an id.  Columns may have any names.
+    """
+    stay = _placed(docs, plan or MinHashPlan(), id_col, text_col).where("kept").select("id", "mark").distinct()
+    (of, mark), row = fresh(docs, 2), F.xxhash64(F.coalesce(docs[text_col], F.lit("")))
+    stay = stay.toDF(of, mark)
+    return docs.join(stay, docs[id_col].cast("long").eqNullSafe(stay[of]) & (row == stay[mark]), "left_semi")

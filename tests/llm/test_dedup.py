@@ -81,18 +81,40 @@ def brute_near(rows, percent=75):
     return {i: (len(s), find(i)) for i, s in sets.items()}
 
 
-@pytest.mark.parametrize("hot", [4096, 1])
-def test_near_duplicates(docs, hot):
-    want = brute_near([(i, t) for i, t, *_ in corpus() if i is not None])
-    got = {r["id"]: (r["n_shingles"], r["component"]) for r in near_duplicates(docs, MinHashPlan(hot=hot)).collect()}
+@pytest.mark.parametrize("block", [512, 1])
+def test_near_duplicates(docs, block):
+    want = brute_near([(i, t) for i, t, *_ in corpus() if i is not None]) | {None: (1, None)}
+    got = {r["id"]: (r["n_shingles"], r["component"]) for r in near_duplicates(docs, MinHashPlan(block=block)).collect()}
     assert got == want
 
 
+def test_repeated_ids_with_different_texts(spark):
+    rng = random.Random(8)
+    a, b = (" ".join(f"w{rng.randrange(10**6)}" for _ in range(100)) for _ in range(2))
+    rows = [(1, a, 1), (1, b, 2), (2, b + " more", 3), (3, a + " more", 4), (None, a, 5), (None, "alone in the whole wide world", 6), (None, "alone in the whole wide world", 7)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, _0 long")
+    got = sorted(((r["id"], r["component"], r["kept"]) for r in near_duplicates(df).collect()), key=str)
+    assert got == sorted([(1, 1, True), (1, 1, True), (2, 1, False), (3, 1, False), (None, 1, False), (None, None, True), (None, None, True)], key=str)
+    assert sorted(r["_0"] for r in near_dedup(df).collect()) == [1, 2, 6, 7]
+
+
+@pytest.mark.parametrize("members", [70, 300])
+def test_one_bucket_of_many_components(spark, members):
+    """Texts that share a passage too short to link them: the passage brings them to the same buckets."""
+    rng = random.Random(members)
+    passage = " ".join(f"p{i}" for i in range(60))
+    texts = [f"{passage} " + " ".join(f"w{rng.randrange(10**9)}" for _ in range(45)) for _ in range(members)]
+    texts += [t.rsplit(" ", 3)[0] for t in texts[:20]]
+    rows = list(enumerate(texts))
+    got = {r["id"]: (r["n_shingles"], r["component"]) for r in near_duplicates(spark.createDataFrame(rows, "doc_id long, text string"), MinHashPlan(block=16)).collect()}
+    assert got == brute_near(rows)
+
+
 def test_near_dedup_keeps_columns(docs, empty):
     want = brute_near([(i, t) for i, t, *_ in corpus() if i is not None])
     kept = near_dedup(docs)
     assert kept.columns == docs.columns
-    assert {r["doc_id"] for r in kept.collect()} == {i for i, (_, c) in want.items() if c == i}
+    assert {r["doc_id"] for r in kept.collect()} == {i for i, (_, c) in want.items() if c == i} | {None}
     assert near_duplicates(empty).isEmpty()
 
 
