@@ -6,19 +6,21 @@ import hashlib
 import heapq
 import json
 from collections.abc import Iterator
-from itertools import repeat
+from itertools import chain, repeat
 
 import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from hyperclust.llm.arrow import mapped
+
 #: Fixed values of the byte-level format: the split pattern of the vocabulary
 #: and the printable bytes that stand for themselves in its token strings.
 _PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 _PRINTABLE = ((0x21, 0x7E), (0xA1, 0xAC), (0xAE, 0xFF))
-#: Pieces remembered by one worker before the memory is emptied.
-_REMEMBERED = 800_000
+#: Pieces remembered during a task before the memory is emptied: about 300 bytes each.
+_REMEMBERED = 150_000
 _REMEMBERED_LENGTH = 40
 #: Fragments above this many bytes are merged through a heap.
 _LONG = 64
@@ -111,6 +113,7 @@ class ByteBpe:
             self.joinable[pair[0] << 8 | pair[1]] = 1
         self.pattern = regex.compile(_PATTERN)
         self.special = regex.compile("(" + "|".join(map(regex.escape, sorted(self.added, key=len, reverse=True))) + ")") if self.added else None
+        self.names = {i: str(i) for i in self.bytes_of}
         self.known = _Remembered(self)
 
     def fragments(self, data: bytes) -> list[bytes]:
@@ -130,17 +133,15 @@ class ByteBpe:
     def piece(self, text: str) -> list[int]:
         return [i for fragment in self.fragments(text.encode("utf-8")) for i in self.merge(fragment)]
 
-    def pieces(self, text: str) -> Iterator[tuple[str, bool]]:
-        """The parts of a text in order, and whether each is an added token."""
+    def encode(self, text: str) -> list[int]:
+        """Ids of a whole text; a piece met before in the task keeps its ids."""
+        ids: list[int] = []
         for n, part in enumerate(self.special.split(text) if self.special else [text]):
             if n % 2:
-                yield part, True
+                ids.append(self.added[part])
             else:
-                for piece in self.pattern.findall(part):
-                    yield piece, False
-
-    def encode(self, text: str) -> list[int]:
-        return [i for piece, added in self.pieces(text) for i in ([self.added[piece]] if added else self.piece(piece))]
+                ids.extend(chain.from_iterable(map(self.known.__getitem__, self.pattern.findall(part))))
+        return ids
 
     def decode_bytes(self, ids: list[int]) -> bytes:
         return b"".join(map(self.bytes_of.__getitem__, ids))
@@ -151,43 +152,28 @@ class ByteBpe:
 
     def digest(self, text: str) -> tuple[int, str, str]:
         """Number of ids, SHA-256 of the decimal ids joined by commas, SHA-256 of the decoded text."""
-        if not text:
-            return 0, _EMPTY, _EMPTY
-        ids, decoded = [], []
-        for n, part in enumerate(self.special.split(text) if self.special else [text]):
-            if n % 2:
-                ids.append(str(self.added[part]))
-                decoded.append(self.decode_bytes([self.added[part]]))
-            elif part:
-                pieces = self.pattern.findall(part)
-                ids += map(self.known.__getitem__, pieces)
-                # every remembered piece has been decoded from its ids and found equal to itself
-                decoded.append("".join(pieces).encode("utf-8"))
-        joined = ",".join(ids)
-        out = b"".join(decoded).decode("utf-8", errors="replace").encode("utf-8")
-        return joined.count(",") + 1, hashlib.sha256(joined.encode()).hexdigest(), hashlib.sha256(out).hexdigest()
+        ids = self.encode(text)
+        joined = ",".join(map(self.names.__getitem__, ids)).encode()
+        decoded = self.decode(ids).encode("utf-8")
+        return len(ids), hashlib.sha256(joined).hexdigest(), hashlib.sha256(decoded).hexdigest()
 
 
 class _Remembered(dict):
-    """Decimal ids, joined by commas, of the pieces met so far; bounded in number and length."""
+    """Ids of the pieces met so far; bounded in number and length."""
 
     def __init__(self, bpe: ByteBpe) -> None:
         super().__init__()
         self.bpe = bpe
 
-    def __missing__(self, piece: str) -> str:
-        ids = self.bpe.piece(piece)
-        if self.bpe.decode_bytes(ids) != piece.encode("utf-8"):
-            raise ValueError("a piece does not decode to itself: the vocabulary is not byte-level")
-        joined = ",".join(map(str, ids))
+    def __missing__(self, piece: str) -> tuple[int, ...]:
+        ids = tuple(self.bpe.piece(piece))
         if len(piece) <= _REMEMBERED_LENGTH:
             if len(self) >= _REMEMBERED:
                 self.clear()
-            self[piece] = joined
-        return joined
+            self[piece] = ids
+        return ids
 
 
-_EMPTY = hashlib.sha256(b"").hexdigest()
 _LOADED: dict[str, ByteBpe] = {}
 
 
@@ -211,9 +197,10 @@ def encode_documents(docs: DataFrame, path: str, id_col: str = "doc_id", text_co
         for batch in batches:
             ids = [bpe.encode(t or "") for t in batch.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(ids, pa.list_(pa.int32()))], ["id", "ids"])
+        bpe.known.clear()  # the worker goes on to other tasks
 
     thin = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
-    return thin.mapInArrow(run, "id long, ids array<int>")
+    return mapped(thin, run, "id long, ids array<int>")
 
 
 def decode_documents(encoded: DataFrame, path: str) -> DataFrame:
@@ -225,7 +212,7 @@ def decode_documents(encoded: DataFrame, path: str) -> DataFrame:
             texts = [bpe.decode(ids or []) for ids in batch.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(texts, pa.string())], ["id", "text"])
 
-    return encoded.select("id", "ids").mapInArrow(run, "id long, text string")
+    return mapped(encoded.select("id", "ids"), run, "id long, text string")
 
 
 def round_trip_digests(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -240,6 +227,7 @@ def round_trip_digests(docs: DataFrame, path: str, id_col: str = "doc_id", text_
                 [batch.column(0), pa.array(n, pa.int64()), pa.array(ids, pa.string()), pa.array(text, pa.string())],
                 ["id", "n_tokens", "ids_sha256", "decoded_sha256"],
             )
+        bpe.known.clear()  # the worker goes on to other tasks
 
     thin = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
-    return thin.mapInArrow(run, "id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
+    return mapped(thin, run, "id long, n_tokens long, ids_sha256 string, decoded_sha256 string")

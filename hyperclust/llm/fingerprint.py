@@ -11,6 +11,8 @@ from pyspark.ml.feature import Bucketizer
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from hyperclust.llm.arrow import mapped
+
 #: Fixed values of the method: the window of the rolling hash, the least block
 #: size, the length of a signature and the alphabet of its characters.
 WINDOW = 7
@@ -154,7 +156,7 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
             out = pa.array([fingerprint(t or "") for t in batch.column(1).to_pylist()], pa.string())
             yield pa.RecordBatch.from_arrays([batch.column(0), out], ["id", "fingerprint"])
 
-    return docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text")).mapInArrow(run, "id long, fingerprint string")
+    return mapped(docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text")), run, "id long, fingerprint string")
 
 
 def with_next(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -217,4 +219,4 @@ def edited_fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str =
             )
 
     schema = "id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, next_fingerprint string"
-    return with_next(docs, id_col, text_col).mapInArrow(run, schema)
+    return mapped(with_next(docs, id_col, text_col), run, schema)

@@ -13,6 +13,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from xxhash import xxh64_intdigest
 
+from hyperclust.llm.arrow import mapped
 from hyperclust.llm.buckets import fresh
 from hyperclust.operators.components import connected_components
 from hyperclust.plans.materialize import cut
@@ -143,7 +144,7 @@ def sketches(docs: DataFrame, plan: MinHashPlan, id_col: str, text_col: str) ->
                 ["id", "mark", "n", "words", "sig", "keys"],
             )
 
-    return _own(docs, id_col, text_col).mapInArrow(run, "id long, mark long, n long, words binary, sig binary, keys array<long>")
+    return mapped(_own(docs, id_col, text_col), run, "id long, mark long, n long, words binary, sig binary, keys array<long>")
 
 
 def _matrix(column: pa.Array, size: int) -> np.ndarray:
@@ -171,7 +172,7 @@ def _prune(pairs: DataFrame, reps: DataFrame, plan: MinHashPlan) -> DataFrame:
 
     one = reps.select(F.col("id").alias("a"), F.col("sig").alias("sig_a"))
     two = reps.select(F.col("id").alias("b"), F.col("sig").alias("sig_b"))
-    return pairs.join(one, "a").join(two, "b").select("a", "b", "sig_a", "sig_b").mapInArrow(run, "a long, b long")
+    return mapped(pairs.join(one, "a").join(two, "b").select("a", "b", "sig_a", "sig_b"), run, "a long, b long")
 
 
 def _across(mixed: DataFrame, plan: MinHashPlan) -> DataFrame:
@@ -221,7 +222,7 @@ def _across(mixed: DataFrame, plan: MinHashPlan) -> DataFrame:
             yield found([table.slice(at, to - at) for at, to in zip(cuts, cuts[1:], strict=False)])
         yield found(held)
 
-    return dealt.mapInArrow(run, "a long, b long").distinct()
+    return mapped(dealt, run, "a long, b long").distinct()
 
 
 def _verify(pairs: DataFrame, reps: DataFrame, docs: DataFrame, plan: MinHashPlan, id_col: str, text_col: str) -> DataFrame:
@@ -249,7 +250,7 @@ def _verify(pairs: DataFrame, reps: DataFrame, docs: DataFrame, plan: MinHashPla
 
     one = texts.select(F.col("id").alias("a"), F.col("text").alias("text_a"))
     two = texts.select(F.col("id").alias("b"), F.col("text").alias("text_b"))
-    return cut(pairs.join(one, "a").join(two, "b").select("a", "b", "text_a", "text_b").mapInArrow(run, "u long, v long"), "links")
+    return cut(mapped(pairs.join(one, "a").join(two, "b").select("a", "b", "text_a", "text_b"), run, "u long, v long"), "links")
 
 
 def _open(pairs: DataFrame, parts: DataFrame) -> DataFrame:

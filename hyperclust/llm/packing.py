@@ -13,6 +13,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
+from hyperclust.llm.arrow import mapped
 from hyperclust.llm.bpe import byte_symbols
 from hyperclust.plans.materialize import cut
 
@@ -22,8 +23,8 @@ _BEYOND = re.compile("[^\x00-\u012f]")
 _LETTERS = "a-zªµºß-öø-ÿĀ-į"
 _NUMBERS = "0-9²³¹¼-¾"
 _WORDS = re.compile(f"[{_LETTERS}]+|'(?:s|t|re|ve|m|ll|d)|[{_NUMBERS}]|[^ \t-\r\x85\xa0{_LETTERS}{_NUMBERS}]+")
-#: Words remembered by one worker before its memory is emptied, and their greatest length.
-_REMEMBERED, _REMEMBERED_LENGTH = 1_000_000, 40
+#: Words remembered during a task before the memory is emptied, about 200 bytes each, and their greatest length.
+_REMEMBERED, _REMEMBERED_LENGTH = 150_000, 40
 
 
 def _plain(text: str) -> bool:
@@ -100,9 +101,10 @@ def token_runs(docs: DataFrame, path: str, end_id: int, id_col: str = "doc_id",
                 [batch.column(0), pa.array(np.full(len(ids), part, np.int32)), pa.array(starts), pa.array(n), pa.array(ids, pa.binary())],
                 ["id", "part", "start", "n", "ids"],
             )
+        bpe.known.clear()  # the worker goes on to other tasks
 
     thin = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
-    return thin.mapInArrow(run, "id long, part int, start long, n long, ids binary")
+    return mapped(thin, run, "id long, part int, start long, n long, ids binary")
 
 
 def pack(

@@ -14,6 +14,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from hyperclust.llm.arrow import mapped
 from hyperclust.llm.labelled import labelled_sample
 
 #: Buckets of hashed terms; the words' own share is kept apart from their form.
@@ -139,7 +140,7 @@ def score_documents(docs: DataFrame, model, id_col: str = "doc_id", text_col: st
             scores = shared.value.score([t or "" for t in batch.column(1).to_pylist()])
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(scores, pa.float64())], ["id", "score"])
 
-    return docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text")).mapInArrow(run, "id long, score double")
+    return mapped(docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text")), run, "id long, score double")
 
 
 def filter_documents(docs: DataFrame, model, least: float, text_col: str = "text") -> DataFrame:
@@ -152,4 +153,4 @@ def filter_documents(docs: DataFrame, model, least: float, text_col: str = "text
             scores = shared.value.score([t or "" for t in batch.column(at).to_pylist()])
             yield batch.filter(pa.array(scores >= least))
 
-    return docs.mapInArrow(run, docs.schema)
+    return mapped(docs, run, docs.schema)

@@ -12,11 +12,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from xxhash import xxh64_intdigest
 
+from hyperclust.llm.arrow import mapped
 from hyperclust.llm.automaton import SuffixAutomaton
 from hyperclust.plans.materialize import cut
 
-_REMEMBERED = 1_000_000
-
 
 @dataclass(frozen=True)
 class SpanPlan:
@@ -35,14 +34,6 @@ class SpanPlan:
     seed: int = 11
 
 
-class _Hashes(dict):
-    def __missing__(self, word: bytes) -> int:
-        if len(self) >= _REMEMBERED:
-            self.clear()
-        self[word] = value = xxh64_intdigest(word)
-        return value
-
-
 def _mix(x: np.ndarray) -> np.ndarray:
     x = (x ^ (x >> np.uint64(33))) * np.uint64(0xFF51AFD7ED558CCD)
     x = (x ^ (x >> np.uint64(33))) * np.uint64(0xC4CEB9FE1A85EC53)
@@ -54,12 +45,12 @@ class _Windows:
 
     def __init__(self, plan: SpanPlan) -> None:
         draw = np.random.default_rng(plan.seed)
-        self.plan, self.hashes = plan, _Hashes()
+        self.plan = plan
         self.place = draw.integers(0, 1 << 63, plan.length, np.uint64) * np.uint64(2) + np.uint64(1)
 
     def words(self, text: bytes) -> tuple[list[bytes], np.ndarray]:
         words = text.split()
-        return words, np.fromiter(map(self.hashes.__getitem__, words), np.uint64, len(words))
+        return words, np.fromiter(map(xxh64_intdigest, words), np.uint64, len(words))
 
     def runs(self, h: np.ndarray, width: int) -> np.ndarray:
         n = len(h) - width + 1
@@ -137,7 +128,7 @@ def _anchor_table(keyed: DataFrame, plan: SpanPlan) -> DataFrame:
                 [*batch.columns[:3], pa.array(n, pa.int64()), _lists(hashes, pa.int64()), _lists(again, pa.bool_())], ["id", "k1", "k2", "n", "hashes", "again"]
             )
 
-    return keyed.mapInArrow(run, "id long, k1 long, k2 long, n long, hashes array<long>, again array<boolean>")
+    return mapped(keyed, run, "id long, k1 long, k2 long, n long, hashes array<long>, again array<boolean>")
 
 
 def _window_table(held: DataFrame, plan: SpanPlan) -> DataFrame:
@@ -167,7 +158,7 @@ def _window_table(held: DataFrame, plan: SpanPlan) -> DataFrame:
 
     names = ["cid", "starts", "hashes", "distinct", "firsts", "times", "lows", "segments"]
     schema = "cid long, starts array<int>, hashes array<long>, distinct array<long>, firsts array<int>, times array<int>, lows array<int>, segments array<string>"
-    return held.select("cid", "marks", "text").mapInArrow(run, schema)
+    return mapped(held.select("cid", "marks", "text"), run, schema)
 
 
 def _passages(jobs: DataFrame, plan: SpanPlan) -> DataFrame:
@@ -196,7 +187,7 @@ def _passages(jobs: DataFrame, plan: SpanPlan) -> DataFrame:
             types = [pa.int64(), pa.bool_(), pa.int64(), pa.int32(), pa.int32(), pa.string()]
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, types, strict=True)], ["shard", "stream", "cid", "low", "n", "words"])
 
-    return jobs.mapInArrow(run, "shard long, stream boolean, cid long, low int, n int, words string")
+    return mapped(jobs, run, "shard long, stream boolean, cid long, low int, n int, words string")
 
 
 def _streamed(passages: DataFrame, plan: SpanPlan) -> DataFrame:
@@ -245,7 +236,7 @@ def _streamed(passages: DataFrame, plan: SpanPlan) -> DataFrame:
         flush()
         yield rows()
 
-    return passages.select("shard", "salt", "stream", "cid", "low", "words").mapInArrow(run, "cid long, low int, high int")
+    return mapped(passages.select("shard", "salt", "stream", "cid", "low", "words"), run, "cid long, low int, high int")
 
 
 def repeated_spans(docs: DataFrame, plan: SpanPlan, id_col: str, text_col: str) -> DataFrame:
@@ -329,7 +320,7 @@ def removal_report(docs: DataFrame, plan: SpanPlan | None = None, id_col: str =
 
     keyed = _keyed(docs, id_col, text_col)
     joined = keyed.join(spans, (F.col("k1") == F.col("_c1")) & (F.col("k2") == F.col("_c2")))
-    return joined.select("id", "text", "_copies", "_lows", "_highs").mapInArrow(run, "id long, n_words long, n_removed long, kept_sha256 string")
+    return mapped(joined.select("id", "text", "_copies", "_lows", "_highs"), run, "id long, n_words long, n_removed long, kept_sha256 string")
 
 
 def substring_dedup(docs: DataFrame, plan: SpanPlan | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -356,4 +347,4 @@ def substring_dedup(docs: DataFrame, plan: SpanPlan | None = None, id_col: str =
             yield pa.RecordBatch.from_arrays(columns, docs_columns)
 
     docs_columns = docs.columns
-    return joined.mapInArrow(run, docs.schema)
+    return mapped(joined, run, docs.schema)

@@ -12,12 +12,14 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from hyperclust.llm.arrow import mapped
 from hyperclust.llm.labelled import labelled_sample
 
 BUCKETS = 1 << 20
 _WORD = re.compile(r"\w+")
 _STEMS = (4, 5, 6)
-_REMEMBERED = 1_000_000
+#: Words remembered during a task before the memory is emptied: about 150 bytes each.
+_REMEMBERED = 150_000
 
 
 def word_terms(word: str) -> list[int]:
@@ -48,8 +50,7 @@ class FactorizationMachine:
         new = words - self.seen
         if new:
             if len(self.seen) > _REMEMBERED:
-                self.seen.clear()
-                self.telling.clear()
+                self.forget()
                 new = words
             for word in new:
                 if found := tuple(self.columns[t] for t in word_terms(word) if t in self.columns):
@@ -66,6 +67,11 @@ class FactorizationMachine:
             out[i] = self.bias + float(self.weights[on].sum()) + pairs
         return 1.0 / (1.0 + np.exp(-np.clip(out, -30, 30)))
 
+    def forget(self) -> None:
+        """Drop the words met so far."""
+        self.seen.clear()
+        self.telling.clear()
+
     def __getstate__(self) -> dict:
         return self.__dict__ | {"seen": set(), "telling": {}}
 
@@ -132,5 +138,6 @@ def score_documents(docs: DataFrame, model: FactorizationMachine, id_col: str =
         for batch in batches:
             scores = shared.value.score([t or "" for t in batch.column(1).to_pylist()])
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(scores, pa.float64())], ["id", "score"])
+        shared.value.forget()  # the worker goes on to other tasks
 
-    return docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text")).mapInArrow(run, "id long, score double")
+    return mapped(docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text")), run, "id long, score double")

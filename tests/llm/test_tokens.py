@@ -1,5 +1,6 @@
 """Tokenisers and packing against the public library."""
 
+import hashlib
 import zlib
 
 import numpy as np
@@ -19,6 +20,10 @@ byte, word = ByteBpe(BYTE), WordBpe(WORD)
 byte_library, word_library = Tokenizer.from_file(BYTE), Tokenizer.from_file(WORD)
 
 
+def sha(text):
+    return hashlib.sha256(text.encode()).hexdigest()
+
+
 @pytest.mark.parametrize("text", TEXTS)
 def test_ids(text):
     want = byte_library.encode(text, add_special_tokens=False).ids
@@ -31,7 +36,9 @@ def test_ids(text):
 @given(st.text(max_size=60))
 def test_any_text(text):
     want = byte_library.encode(text, add_special_tokens=False).ids
-    assert byte.encode(text) == want and byte.digest(text)[0] == len(want)
+    back = byte_library.decode(want, skip_special_tokens=False)
+    assert byte.encode(text) == want
+    assert byte.digest(text) == (len(want), sha(",".join(map(str, want))), sha(back))
     assert np.frombuffer(word.encode(text), "<u4").tolist() == word_library.encode(text, add_special_tokens=False).ids
 
 
@@ -45,7 +52,10 @@ def test_documents_round_trip(spark):
     df = spark.createDataFrame([(i, t, "x") for i, t in enumerate([*TEXTS, None])], "doc_id long, text string, id string")
     back = {r["id"]: r["text"] for r in decode_documents(encode_documents(df, BYTE), BYTE).collect()}
     assert back == {i: t or "" for i, t in enumerate([*TEXTS, None])}
-    assert round_trip_digests(df, BYTE).where("ids_sha256 = decoded_sha256").count() == 2  # the empty and the null text
+    for r in round_trip_digests(df, BYTE).collect():
+        ids = byte_library.encode(back[r["id"]], add_special_tokens=False).ids
+        want = (len(ids), sha(",".join(map(str, ids))), sha(byte_library.decode(ids, skip_special_tokens=False)))
+        assert (r["n_tokens"], r["ids_sha256"], r["decoded_sha256"]) == want
     assert round_trip_digests(df.where("false"), BYTE).isEmpty()
 
 
