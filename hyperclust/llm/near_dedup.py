@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 from xxhash import xxh64_intdigest
 
 from hyperclust.llm.arrow import mapped
-from hyperclust.llm.buckets import fresh
+from hyperclust.llm.buckets import fresh, possible
 from hyperclust.operators.components import connected_components
 from hyperclust.plans.materialize import cut
 
@@ -120,9 +120,12 @@ class Sketcher:
             return 0, None, None, []
         shingles = self.shingles(words)
         least = self.signature(shingles)
-        keys = _mix((least.reshape(self.plan.bands, self.plan.rows).astype(np.uint64) * self.fold).sum(1) + self.band)
         short = ((least * np.uint32(0x9E3779B1)) >> np.uint32(16)).astype("<u2")
-        return len(shingles), hashlib.sha256(b" ".join(words)).digest(), short.tobytes(), keys.view(np.int64)
+        return len(shingles), hashlib.sha256(b" ".join(words)).digest(), short.tobytes(), self.keys(short)
+
+    def keys(self, short: np.ndarray) -> np.ndarray:
+        """One key per band of a signature: equal where its hashes are equal."""
+        return _mix((short.reshape(self.plan.bands, self.plan.rows).astype(np.uint64) * self.fold).sum(1) + self.band).view(np.int64)
 
 
 def _own(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
@@ -175,42 +178,66 @@ def _prune(pairs: DataFrame, reps: DataFrame, plan: MinHashPlan) -> DataFrame:
     return mapped(pairs.join(one, "a").join(two, "b").select("a", "b", "sig_a", "sig_b"), run, "a long, b long")
 
 
-def _across(mixed: DataFrame, plan: MinHashPlan) -> DataFrame:
-    """Pairs ``(a, b)`` of a bucket, of different components, that no batch of signature hashes rules out.
+def _reached(one: np.ndarray, others: list[np.ndarray], percent: int) -> np.ndarray:
+    """Which of the sorted sets ``others`` reach the threshold with the sorted set ``one``."""
+    if not others:
+        return np.zeros(0, bool)
+    sizes = np.array([len(x) for x in others])
+    flat = np.concatenate(others)
+    hit = one[np.minimum(np.searchsorted(one, flat), len(one) - 1)] == flat
+    common = np.add.reduceat(hit.astype(np.int64), np.cumsum(sizes) - sizes)
+    return 100 * common >= percent * (len(one) + sizes - common)
+
 
-    ``mixed(key, id, c, n, sig, held)`` holds whole buckets.  A bucket is dealt
-    into blocks of about ``plan.block`` members and each pair of blocks is met
-    once, in a task that holds those two blocks alone; a bucket of any size
-    costs rows in proportion to members times blocks, and only survivors leave.
+def _across(mixed: DataFrame, plan: MinHashPlan) -> DataFrame:
+    """Pairs ``(a, b)`` of a bucket, of different components, that are alike; each pair once.
+
+    ``mixed(key, id, c, n, sig, set, held)`` holds whole buckets.  A bucket is
+    dealt into blocks of about ``plan.block`` members and each pair of blocks is
+    met once, in a task that holds those two blocks alone; a bucket of any size
+    costs rows in proportion to members times blocks.  A pair is decided in the
+    first band that it shares: batches of its signatures rule it out, or else
+    the hashes of all its shingles decide.
     """
     steps, size, percent = plan.required(), plan.size, plan.threshold_percent
     parts = F.ceil(F.col("held") / plan.block).cast("int")
     mine = F.pmod(F.xxhash64("id"), parts).cast("int")
-    dealt = mixed.select("key", "id", "c", "n", "sig", mine.alias("mine"), F.explode(F.sequence(F.lit(0), parts - 1)).alias("other"))
-    dealt = dealt.select("key", F.least("mine", "other").alias("low"), F.greatest("mine", "other").alias("high"), (F.col("mine") < F.col("other")).alias("first"), "id", "c", "n", "sig")
+    columns = ["id", "c", "n", "sig", "set"]
+    dealt = mixed.select("key", *columns, mine.alias("mine"), F.explode(F.sequence(F.lit(0), parts - 1)).alias("other"))
+    dealt = dealt.select("key", F.least("mine", "other").alias("low"), F.greatest("mine", "other").alias("high"), (F.col("mine") < F.col("other")).alias("first"), *columns)
     dealt = dealt.repartition("key", "low", "high").sortWithinPartitions("key", "low", "high")
 
-    def survivors(rows: pa.Table) -> tuple[np.ndarray, np.ndarray]:
-        low, high = rows.column("low")[0].as_py(), rows.column("high")[0].as_py()
+    def alike(rows: pa.Table, sketcher: Sketcher) -> tuple[np.ndarray, np.ndarray]:
+        key, low, high = (rows.column(x)[0].as_py() for x in ("key", "low", "high"))
         ids, c, n = (rows.column(x).to_numpy() for x in ("id", "c", "n"))
         sig, first = _matrix(rows.column("sig"), size), rows.column("first").to_numpy()
+        bands = sig.reshape(-1, plan.bands, plan.rows)
         left = np.arange(len(ids)) if low == high else np.flatnonzero(first)
         right = left if low == high else np.flatnonzero(~first)
-        a, b = [], []
+        sets = rows.column("set").combine_chunks()
+        flat, offsets = sets.values.to_numpy().view(np.uint64), sets.offsets.to_numpy()
+        a, b = [ids[:0]], [ids[:0]]
         for i in left.tolist():
             with_ = right[right > i] if low == high else right
             small, large = np.minimum(n[with_], n[i]), np.maximum(n[with_], n[i])
             with_ = with_[(c[with_] != c[i]) & (100 * small >= percent * large)]
             with_ = with_[_alive(np.broadcast_to(sig[i], (len(with_), size)), sig[with_], steps)]
+            if not len(with_):
+                continue
+            here = int(np.flatnonzero(sketcher.keys(sig[i]) == key)[0])
+            with_ = with_[(bands[with_] == bands[i]).all(2).argmax(1) == here]
+            with_ = with_[_reached(flat[offsets[i] : offsets[i + 1]], [flat[offsets[j] : offsets[j + 1]] for j in with_], percent)]
             a.append(np.minimum(ids[i], ids[with_]))
             b.append(np.maximum(ids[i], ids[with_]))
-        return np.concatenate(a or [ids[:0]]), np.concatenate(b or [ids[:0]])
-
-    def found(tables: list[pa.Table]) -> pa.RecordBatch:
-        ends = zip(*map(survivors, tables), strict=True) if tables else ([], [])
-        return pa.RecordBatch.from_arrays([pa.array(np.concatenate(x) if x else [], pa.int64()) for x in ends], ["a", "b"])
+        return np.concatenate(a), np.concatenate(b)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sketcher = Sketcher(plan)
+
+        def found(tables: list[pa.Table]) -> pa.RecordBatch:
+            ends = zip(*(alike(t, sketcher) for t in tables), strict=True) if tables else ([], [])
+            return pa.RecordBatch.from_arrays([pa.array(np.concatenate(x) if x else [], pa.int64()) for x in ends], ["a", "b"])
+
         held: list[pa.Table] = []
         for batch in batches:
             table = pa.concat_tables([*held, pa.Table.from_batches([batch])])
@@ -222,17 +249,35 @@ def _across(mixed: DataFrame, plan: MinHashPlan) -> DataFrame:
             yield found([table.slice(at, to - at) for at, to in zip(cuts, cuts[1:], strict=False)])
         yield found(held)
 
-    return mapped(dealt, run, "a long, b long").distinct()
+    return mapped(dealt, run, "a long, b long")
+
+
+def _texts(ids: DataFrame, reps: DataFrame, docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """``(id, text)`` of the classes among ``ids(id)``: the text of one row of each."""
+    # the ids grow with the corpus, so they are never broadcast
+    wanted = cut(ids.distinct().hint("merge").join(reps.select("id", F.col("of").alias("_of"), F.col("mark").alias("_mark")), "id").withColumnRenamed("id", "_class"), "wanted")
+    thin = possible(_own(docs, id_col, text_col), "mark", wanted, "_mark")
+    found = thin.join(wanted.hint("merge"), (F.col("mark") == F.col("_mark")) & F.col("id").eqNullSafe(F.col("_of")))
+    return found.select(F.col("_class").alias("id"), "text").dropDuplicates(["id"])
+
+
+def _sets(texts: DataFrame, plan: MinHashPlan) -> DataFrame:
+    """``(id, set)``: the sorted 64-bit hashes of all shingles of a text."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sketcher = Sketcher(plan)
+        for batch in batches:
+            sets = [sketcher.shingles(words_of(t)).view(np.int64) for t in batch.column(1).to_pylist()]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sets, pa.list_(pa.int64()))], ["id", "set"])
+
+    return mapped(texts, run, "id long, set array<long>")
 
 
 def _verify(pairs: DataFrame, reps: DataFrame, docs: DataFrame, plan: MinHashPlan, id_col: str, text_col: str) -> DataFrame:
     """Pairs whose full shingle sets reach the threshold, as edges ``(u, v)``."""
     percent, width = plan.threshold_percent, plan.width
-    ends = pairs.select(F.col("a").alias("id")).unionByName(pairs.select(F.col("b").alias("id"))).distinct()
-    # the ids grow with the corpus, so they are never broadcast
-    wanted = ends.hint("merge").join(reps.select("id", F.col("of").alias("_of"), F.col("mark").alias("_mark")), "id").withColumnRenamed("id", "_class")
-    found = _own(docs, id_col, text_col).join(wanted.hint("merge"), (F.col("mark") == F.col("_mark")) & F.col("id").eqNullSafe(F.col("_of")))
-    texts = cut(found.select(F.col("_class").alias("id"), "text", "mark").dropDuplicates(["id"]), "pair-texts")
+    ends = pairs.select(F.col("a").alias("id")).unionByName(pairs.select(F.col("b").alias("id")))
+    texts = cut(_texts(ends, reps, docs, id_col, text_col), "pair-texts")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: tuple[int | None, set] = (None, set())
@@ -295,7 +340,8 @@ def _classes(docs: DataFrame, plan: MinHashPlan, id_col: str, text_col: str) ->
     members = buckets.select("key", "id", "n", "held").join(parts, "id", "left").withColumn("c", F.coalesce("component", "id")).drop("component")
     several = members.groupBy("key").agg(F.min("c").alias("low"), F.max("c").alias("high")).where("low <> high").select("key")
     mixed = cut(members.join(several, "key"), "mixed-buckets")
-    across = cut(_across(mixed.join(reps.select("id", "sig"), "id"), plan), "cross-pairs")
+    sets = cut(_sets(_texts(mixed.select("id"), reps, docs, id_col, text_col), plan), "sets")
+    across = cut(_across(mixed.join(reps.select("id", "sig"), "id").join(sets, "id"), plan), "cross-pairs")
     if not across.isEmpty():
         links = links.unionByName(_verify(across, reps, docs, plan, id_col, text_col))
         parts = cut(connected_components(links), "components")
@@ -324,8 +370,8 @@ def near_duplicates(docs: DataFrame, plan: MinHashPlan | None = None, id_col: st
        lie in another component: signature batches rule pairs out, full sets
        decide.
     3. In a bucket with members of different components, all pairs across
-       components go through the same batches, block by block, and then to the
-       full sets.  Together with 2 each pair that shares a band has been decided
+       components go through the same batches, block by block; the hashes of
+       all shingles and then the full sets decide.  Together with 2 each pair that shares a band has been decided
        or lies within one component, so no link between components is lost,
        while a bucket of mutual copies costs its size and not its square.
 
