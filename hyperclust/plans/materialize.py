@@ -7,6 +7,7 @@ folder, so a lost executor costs a retry of its tasks and nothing else.
 
 from __future__ import annotations
 
+import gc
 import tempfile
 import uuid
 
@@ -42,6 +43,16 @@ def cut(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def free(spark: SparkSession) -> None:
+    """Let the driver drop shuffles that no plan needs any more, and so their files on the executors.
+
+    Spark removes the files of a shuffle once the driver's garbage collector has
+    met its plan; a job of many written steps would hold those of all of them.
+    """
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
 def made() -> list[str]:
     """Paths of the tables written so far by this driver, in order."""
     return list(_MADE)
