@@ -1,4 +1,4 @@
-"""Candidate pairs inside buckets, without all pairs of a group."""
+"""Names that clash with none, and a cheap test before a shuffle."""
 
 from __future__ import annotations
 
@@ -12,32 +12,6 @@ def fresh(df: DataFrame, n: int) -> list[str]:
     return [c for c in (f"_{i}" for i in range(len(taken) + n)) if c not in taken][:n]
 
 
-def mixed_members(members: DataFrame) -> DataFrame:
-    """Rows of buckets that hold more than one component.
-
-    ``members(key, id, c, ...)`` gains ``major``, the bucket's largest
-    component, and ``load``, how many pairs the rows outside it make with all.
-    """
-    sizes = members.groupBy("key", "c").agg(F.count(F.lit(1)).alias("n"))
-    largest = sizes.groupBy("key").agg(F.max(F.struct("n", "c")).alias("top"), F.count(F.lit(1)).alias("parts"), F.sum("n").alias("all"))
-    largest = largest.where("parts > 1").select("key", F.col("top.c").alias("major"), ((F.col("all") - F.col("top.n")) * F.col("all")).alias("load"))
-    return members.join(largest, "key")
-
-
-def across_components(mixed: DataFrame, columns: list[str], condition: str | Column = "true") -> DataFrame:
-    """Pairs of a bucket whose ends lie in different components and meet ``condition``.
-
-    ``id_x, id_y`` and the columns of both ends.  The largest component of a
-    bucket meets the others but never itself, so the pairs follow the rows
-    outside it, however large it is.
-    """
-    names = ["id", "c", *columns]
-    x = mixed.where("c <> major").select("key", *[F.col(n).alias(n + "_x") for n in names])
-    y = mixed.select(F.col("key").alias("key_y"), "major", *[F.col(n).alias(n + "_y") for n in names])
-    apart = (F.col("key") == F.col("key_y")) & F.expr("c_x <> c_y and (c_y = major or id_x < id_y)")
-    return x.join(y, apart & (F.expr(condition) if isinstance(condition, str) else condition)).drop("key", "key_y", "major", "c_x", "c_y")
-
-
 def slots(id_: Column) -> Column:
     """Place of an id among 2**26 bits."""
     return F.pmod(F.xxhash64(id_), F.lit(1 << 26))

@@ -251,6 +251,25 @@ def test_one_measure_for_lines_of_all_lengths(spark):
     assert {r["id"]: r["n_removed"] for r in line_report(df).collect()} == {0: 0, 1: 1, 2: 1, 3: 0, 4: 1, 5: 0}
 
 
+@pytest.mark.parametrize("plan", [LinePlan(), LinePlan(hot=1, passes=3, leaders=1), LinePlan(hot=1, leaders=2)])
+def test_groups_of_near_lines(spark, plan):
+    """Variants of one line in a key that is dealt into parts, with other lines in the same keys."""
+    rng = random.Random(6)
+    words = ["".join(rng.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(8)) for _ in range(400)]
+    base = words[:14]
+    near = [" ".join([*base[:i], w, *base[i + 1 :]]) for i in range(14) for w in rng.sample(words[100:], 6)]
+    far = [" ".join([*base[4:7], *rng.sample(words[100:], 11)]) for _ in range(60)]
+    rows = list(enumerate([" ".join(base), *near, *far]))
+    got = line_report(spark.createDataFrame(rows, "doc_id long, text string").repartition(5), plan).where("n_removed = 1").collect()
+    assert {r["id"] for r in got} == set(range(1, 1 + len(near)))
+
+
+def test_columns_of_any_name(spark):
+    rows = [(1, "one line of seven words stands here", "a", 1, 1, 1, 1), (2, "one line of seven words stands here", "b", 2, 2, 2, 2)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, _row string, _drop long, _0 long, _1 long, _k1 long")
+    assert sorted(map(tuple, line_dedup(df).collect())) == [rows[0], (2, "", *rows[1][2:])]
+
+
 def test_short_copies_go(spark):
     han = "".join(chr(0x4E00 + 37 * i % 5000) for i in range(60))
     lines = ["Short one", "short  ONE!", "other one", han, han, han[:30] + "丁" + han[31:], "", "", " ... ", " ... ", han[::-1]]
