@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from hyperclust.llm.buckets import fresh
 from hyperclust.plans.materialize import cut
 
 _ROW_BITS = (1 << 33) - 1
@@ -66,8 +67,22 @@ def stratified_shards(
     return placed.select("id", "size", "text_crc32", "shard", (F.col("position") - first).cast("long").alias("slot"))
 
 
-def write_shards(docs: DataFrame, path: str, n_shards: int = 16, seed: int = 17, id_col: str = "doc_id") -> None:
-    """Write the rows of ``docs`` below ``path``, one folder per shard, in slot order."""
-    places = stratified_shards(docs, n_shards, seed, id_col).select(F.col("id").alias("_id"), "shard", "slot")
-    rows = docs.join(places, docs[id_col] == places["_id"]).drop("_id")
-    rows.repartition(n_shards, "shard").sortWithinPartitions("shard", "slot").write.partitionBy("shard").parquet(path)
+def write_shards(
+    docs: DataFrame, path: str, n_shards: int = 16, seed: int = 17, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", files: int = 64
+) -> None:
+    """Write the rows of ``docs`` below ``path``, one folder per shard of ``files`` files, each in slot order.
+
+    A shard's slots are cut into ``files`` stretches, each written by a task of
+    its own.  Rows are matched to their places by a number, so repeated rows are
+    written once each and rows with a null id stay.  The folder column is
+    ``shard``; a column of that name in ``docs`` is written as ``shard_``.
+    """
+    n, place, slot, part = fresh(docs, 4)
+    rows = cut(docs.withColumn(n, F.monotonically_increasing_id()), "rows-to-shard")
+    numbered = rows.select(F.col(n).alias("id"), F.col(text_col).alias("text"), F.col(source_col).alias("source"))
+    places = stratified_shards(numbered, n_shards, seed, "id", "text", "source").select(F.col("id").alias(place), F.col("shard").alias("_shard"), F.col("slot").alias(slot))
+    tops = places.agg(F.max(slot)).first()[0] or 0
+    kept = [F.col(f"`{c}`").alias("shard_" if c.lower() == "shard" else c) for c in docs.columns]
+    out = rows.join(places, F.col(n) == F.col(place)).withColumn(part, F.floor(F.col(slot) * files / (tops + 1)))
+    out = out.select(*kept, F.col("_shard").alias("shard"), slot, part).repartition(n_shards * files, "shard", part).sortWithinPartitions("shard", slot)
+    out.drop(slot, part).write.partitionBy("shard").parquet(path)

@@ -14,6 +14,7 @@ from xxhash import xxh64_intdigest
 
 from hyperclust.llm.arrow import mapped
 from hyperclust.llm.automaton import SuffixAutomaton
+from hyperclust.llm.buckets import fresh
 from hyperclust.plans.materialize import cut
 
 
@@ -330,10 +331,11 @@ def substring_dedup(docs: DataFrame, plan: SpanPlan | None = None, id_col: str =
     returned as it is, a null text as null.
     """
     plan = plan or SpanPlan()
-    spans = _applied(docs, plan, id_col, text_col)
+    one, two, *names = fresh(docs, 7)
+    spans = repeated_spans(docs, plan, id_col, text_col).toDF(*names)
     text = F.coalesce(F.col(text_col), F.lit(""))
-    keyed = docs.select("*", F.xxhash64(text).alias("_k1"), F.xxhash64(F.lit(3), text).alias("_k2"))
-    joined = keyed.join(spans, (F.col("_k1") == F.col("_c1")) & (F.col("_k2") == F.col("_c2"))).select(*[docs[c] for c in docs.columns], "_copies", "_lows", "_highs")
+    keyed = docs.select("*", F.xxhash64(text).alias(one), F.xxhash64(F.lit(3), text).alias(two))
+    joined = keyed.join(spans, (F.col(one) == F.col(names[0])) & (F.col(two) == F.col(names[1]))).drop(one, two, *names[:2])
     at, width = docs.columns.index(text_col), len(docs.columns)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

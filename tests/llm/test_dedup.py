@@ -8,9 +8,10 @@ import pytest
 from pyspark.sql import functions as F
 
 from hyperclust.llm.automaton import SuffixAutomaton
-from hyperclust.llm.exact_dedup import exact_dedup, exact_groups
+from hyperclust.llm.exact_dedup import digest_runs, exact_dedup, exact_groups, merge_runs
 from hyperclust.llm.line_dedup import LinePlan, line_dedup, line_report
 from hyperclust.llm.near_dedup import MinHashPlan, near_dedup, near_duplicates, shingle_set, words_of
+from hyperclust.llm.sharding import write_shards
 from hyperclust.llm.substring_dedup import SpanPlan, removal_report, substring_dedup
 
 SCHEMA = "doc_id long, text string, lang string, n long, id long"
@@ -46,11 +47,14 @@ def lower(text):
 
 
 def test_exact_groups(docs, empty):
-    rows = [(i, lower(t)) for i, t, *_ in corpus() if i is not None]
+    rows = [(i, lower(t)) for i, t, *_ in corpus()]
     got = {r["id"]: r for r in exact_groups(docs).collect()}
     assert len(got) == len(rows)
     for i, t in rows:
         same = [j for j, u in rows if u == t]
+        if same == [None]:
+            assert (got[i]["keep_id"], got[i]["kept"]) == (None, True)
+            continue
         r = got[i]
         assert (r["keep_id"], r["group_size"], r["kept"]) == (max(same), len(same), i == max(same))
         assert r["text_sha256"] == hashlib.sha256(t.encode()).hexdigest()
@@ -64,6 +68,28 @@ def test_exact_with_repeated_rows(spark):
     assert [(r["id"], r["keep_id"], r["group_size"]) for r in exact_groups(df).orderBy("id").collect()] == [(1, 2, 3), (1, 2, 3), (2, 2, 3)]
 
 
+def test_unlike_texts_of_one_digest(spark):
+    """With a digest of one byte, unlike texts of equal length share digests; their texts tell them apart."""
+    rng = random.Random(1)
+    rows = [(i, f"text {rng.randrange(150):03}") for i in range(600)]
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(7)
+    got = {r["id"]: (r["keep_id"], r["group_size"]) for r in exact_groups(df, "min", digest_bytes=1).collect()}
+    assert got == {i: (min(j for j, u in rows if u == t), sum(u == t for _, u in rows)) for i, t in rows}
+
+
+def test_runs_are_sorted_and_merged(spark):
+    rows = [(i, f"t{i % 50}") for i in range(400)]
+    runs = digest_runs(spark.createDataFrame(rows, "doc_id long, text string").repartition(20))
+    merged = merge_runs(runs, 20)
+    plan = merged._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("Sort [run") >= 2 and plan.count("Window") >= 2  # two rounds of eight runs for twenty
+    parts = merged.withColumn("p", F.spark_partition_id()).collect()
+    for p in {r["p"] for r in parts}:
+        held = [bytes(r["digest"]) for r in parts if r["p"] == p]
+        assert held == sorted(held)
+    assert len(parts) == 50 and sum(r["n"] for r in parts) == 400
+
+
 def brute_near(rows, percent=75):
     sets = {i: shingle_set(words_of(t), 5) for i, t in rows}
     root = {i: i for i in sets}
@@ -268,6 +294,18 @@ def test_columns_of_any_name(spark):
     rows = [(1, "one line of seven words stands here", "a", 1, 1, 1, 1), (2, "one line of seven words stands here", "b", 2, 2, 2, 2)]
     df = spark.createDataFrame(rows, "doc_id long, text string, _row string, _drop long, _0 long, _1 long, _k1 long")
     assert sorted(map(tuple, line_dedup(df).collect())) == [rows[0], (2, "", *rows[1][2:])]
+    assert sorted(map(tuple, substring_dedup(df, SpanPlan(length=7, anchor=3)).collect())) == [(1, "", *rows[0][2:]), (2, "", *rows[1][2:])]
+    assert [tuple(r) for r in exact_dedup(df).collect()] == [rows[1]]
+    assert [tuple(r) for r in near_dedup(df).collect()] == [rows[0]]
+
+
+def test_written_shards(spark, tmp_path):
+    rows = [(1, "a", "x", 1), (1, "a", "x", 2), (None, "b", "y", 3), (4, None, None, 4), *[(i, f"t{i}", "x", i) for i in range(5, 60)]]
+    df = spark.createDataFrame(rows, "doc_id long, text string, source string, shard long").repartition(3)
+    write_shards(df, str(tmp_path / "out"), n_shards=4, files=2)
+    back = spark.read.parquet(str(tmp_path / "out"))
+    assert sorted(map(str, back.select("doc_id", "text", "source", "shard_").collect())) == sorted(map(str, df.withColumnRenamed("shard", "shard_").collect()))
+    assert sorted(r["count"] for r in back.groupBy("shard").count().collect()) == [14, 15, 15, 15]
 
 
 def test_short_copies_go(spark):
