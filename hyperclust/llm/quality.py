@@ -17,38 +17,45 @@ from pyspark.sql import functions as F
 from hyperclust.llm.arrow import mapped
 from hyperclust.llm.labelled import labelled_sample
 
-#: Buckets of hashed terms; the words' own share is kept apart from their form.
-BUCKETS = 2048
+#: Buckets of hashed terms: the first half for the form of words, the second for words themselves.
+BUCKETS = 4096
+_HALF = BUCKETS // 2
+#: Weight of a word against that of a shape: words are many and each is rare.
+_WORD_SHARE = 0.25
 _CLASSES = bytes(
     b if b in b" \t\n\r\x0b\x0c" else ord("9") if 48 <= b < 58 else ord("A") if 65 <= b < 91 else ord("a") if 97 <= b < 123 or b >= 128 else b
     for b in range(256)
 )
 _RUNS = re.compile(rb"([aA9.!?,#$%&*|=_-])\1+")
-_BLOCK = 512
+_BLOCK = 256
 
 
 def term_counts(text: str) -> dict[int, float]:
-    """Hashed terms of a whole text and their counts.
+    """Hashed terms of a whole text and their weights.
 
-    Terms are the shapes of words (classes of their characters, runs drawn
-    together), pairs of neighbouring shapes, repetitions of a word, and short words.
+    Terms are the words themselves in lower case, their shapes (classes of their
+    characters, runs drawn together), pairs of neighbouring shapes, how often a
+    word follows itself in twentieths of the text, and the number of binary
+    digits of the text's length in words.  Shapes count whole, at any length.
     """
     data = text.encode("utf-8")
     shapes = _RUNS.sub(rb"\1", data.translate(_CLASSES)).split()
     words = data.lower().split()
     counts: dict[int, float] = {}
+    for word, n in Counter(words).items():
+        at = _HALF + crc32(word) % _HALF
+        counts[at] = counts.get(at, 0) + _WORD_SHARE * n
     for shape, n in Counter(shapes).items():
-        at = crc32(b"s" + shape[:16]) % BUCKETS
+        at = crc32(b"s" + shape) % _HALF
         counts[at] = counts.get(at, 0) + n
     for (a, b), n in Counter(zip(shapes, shapes[1:], strict=False)).items():
-        at = crc32(b"p" + a[:8] + b" " + b[:8]) % BUCKETS
+        at = crc32(b"p" + a + b" " + b) % _HALF
         counts[at] = counts.get(at, 0) + n
     repeats = sum(map(eq, words, words[1:]))
-    share = min(9, 20 * repeats // len(words)) if repeats >= 3 else 0  # a doubled word or two is no junk
+    share = 20 * repeats // len(words) if repeats >= 3 else 0  # a doubled word or two is no junk
     for level in range(1, share + 1):
-        counts[crc32(b"r%d" % level) % BUCKETS] = len(words)
-    size = min(12, len(words).bit_length())
-    counts[crc32(b"n%d" % size) % BUCKETS] = max(1, len(words)) * 0.25
+        counts[crc32(b"r%d" % level) % _HALF] = len(words)
+    counts[crc32(b"n%d" % len(words).bit_length()) % _HALF] = max(1, len(words)) * 0.25
     return counts
 
 
@@ -126,7 +133,12 @@ def fit_quality(
     docs: DataFrame, labels: DataFrame, use: Column | None = None, bound: int = 4000, rank: int = 48, neighbours: int = 15, seed: int = 5,
     label: str = "quality", id_col: str = "doc_id", text_col: str = "text",
 ) -> NeighbourVote:
-    """Fit on at most ``bound`` labelled rows: the size of all that is gathered and broadcast later."""
+    """Fit on at most ``bound`` labelled rows: the size of all that is gathered and broadcast later.
+
+    A null text counts as empty.  Labels without a value or an id are not used;
+    an id with several labels counts once, with the greater one; rows that
+    repeat an id all count.  Without any labelled row each score is a half.
+    """
     sample = labelled_sample(docs, labels, label, bound, use, id_col, text_col).toPandas().sort_values(["_id", "text"], na_position="first")
     return fit_vectors([t or "" for t in sample["text"]], sample["label"].to_numpy(np.float64), rank, neighbours, seed)
 

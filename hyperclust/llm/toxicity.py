@@ -125,7 +125,13 @@ def fit_toxicity(
     docs: DataFrame, labels: DataFrame, use: Column | None = None, bound: int = 8000, keep: int = 512, rank: int = 6, seed: int = 3,
     label: str = "toxic", id_col: str = "doc_id", text_col: str = "text",
 ) -> FactorizationMachine:
-    """Fit on at most ``bound`` labelled rows; the model has at most ``keep`` terms."""
+    """Fit on at most ``bound`` labelled rows; the model has at most ``keep`` terms.
+
+    A null text counts as empty.  Labels without a value or an id are not used;
+    an id with several labels counts once, with the greater one; rows that
+    repeat an id all count.  Terms that tell equally much are taken by number.
+    Without any labelled row the score is a share of 0.05.
+    """
     sample = labelled_sample(docs, labels, label, bound, use, id_col, text_col).toPandas().sort_values(["_id", "text"], na_position="first")
     return fit_terms([t or "" for t in sample["text"]], sample["label"].to_numpy(np.float64), keep, rank, seed=seed)
 
