@@ -120,9 +120,11 @@ class Hypergraph:
         if cap is None:
             rows = rows.withColumns({"g": F.lit(0), "spread": F.lit(1.0)})
         else:
-            groups = F.ceil(F.col("size") / cap)
-            spread = F.when(F.col("size") > cap, (F.col("size") - 1) / F.greatest(F.col("size") / groups - 1, F.lit(1.0))).otherwise(1.0)
-            rows = rows.withColumns({"g": F.when(F.col("size") > cap, F.pmod(F.xxhash64(F.lit(seed), "e", "v"), groups)).otherwise(0), "spread": spread})
+            # by the members left, which contraction makes fewer; the size stays
+            rows = rows.join(self.incidence.groupBy("e").agg(F.count(F.lit(1)).alias("m")), "e")
+            groups = F.ceil(F.col("m") / cap)
+            spread = F.when(F.col("m") > cap, (F.col("m") - 1) / F.greatest(F.col("m") / groups - 1, F.lit(1.0))).otherwise(1.0)
+            rows = rows.withColumns({"g": F.when(F.col("m") > cap, F.pmod(F.xxhash64(F.lit(seed), "e", "v"), groups)).otherwise(0), "spread": spread})
         left = rows.select("e", "g", F.col("v").alias("i"), (F.col("f") * F.col("a") * F.col("spread") / F.col("size")).alias("x"))
         right = rows.select("e", "g", F.col("v").alias("j"), F.col("a").alias("y"))
         pairs = left.join(right, ["e", "g"])
@@ -205,6 +207,10 @@ def word_rows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", l
 
 
 def word_hypergraph(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", low: int = 2, high: int = 50) -> Hypergraph:
-    """Vertices are documents, edges the words they share."""
-    rows = word_rows(docs, id_col, text_col, low, high)
-    return Hypergraph.from_incidence(rows.select(F.xxhash64("word").alias("e"), F.col("doc").alias("v")), "e", "v")
+    """Vertices are documents, edges the words they share; texts are split once, into a table of hashed words."""
+    words = F.array_distinct(F.split(F.lower(text_col), r"[^\p{L}]+"))
+    hashed = F.transform(F.filter(words, lambda w: w != ""), lambda w: F.xxhash64(w))
+    held = cut(docs.select(F.col(id_col).cast("long").alias("v"), F.explode(hashed).alias("e")).where("v is not null").distinct(), "words")
+    sizes = held.groupBy("e").agg(F.count(F.lit(1)).cast("double").alias("size")).where(F.col("size").between(max(2, low), high))
+    edges = cut(sizes.select("e", F.lit(1.0).alias("f"), "size"), "word-edges")
+    return Hypergraph._with_degrees(held.join(edges.select("e"), "e", "left_semi").select("e", "v", F.lit(1.0).alias("a")), edges)

@@ -17,18 +17,16 @@ DRIVER_VERTICES = 2500
 
 def dense_relation(hg: Hypergraph) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Ids, degrees and relation of a hypergraph of at most ``DRIVER_VERTICES`` vertices."""
-    table = hg.vertices.orderBy("v").toPandas()
-    ids, deg = table["v"].to_numpy(), table["deg"].to_numpy()
-    if len(ids) > DRIVER_VERTICES:
-        raise ValueError(f"{len(ids)} vertices are too many for the driver")
-    rows = hg.incidence.join(hg.edges, "e").select("e", "v", "a", (F.col("f") / F.col("size")).alias("s")).orderBy("e").toPandas()
-    at = np.searchsorted(ids, rows["v"].to_numpy())
-    a, s, e = rows["a"].to_numpy(), rows["s"].to_numpy(), rows["e"].to_numpy()
-    out = np.zeros((len(ids), len(ids)))
-    cuts = np.flatnonzero(np.diff(e)) + 1
-    for members, weight, share in zip(np.split(at, cuts), np.split(a, cuts), np.split(s, cuts), strict=True):
-        if len(members):
-            out[np.ix_(members, members)] += share[0] * np.outer(weight, weight)
+    n = hg.vertices.count()
+    if n > DRIVER_VERTICES:
+        raise ValueError(f"{n} vertices are too many for the driver")
+    table = hg.vertices.orderBy("v").toArrow()
+    ids, deg = table.column("v").to_numpy(), table.column("deg").to_numpy()
+    # pairs are summed in the engine: at most n * n / 2 numbers come, however many incidences there are
+    pairs = hg.vertex_relation().where("i <= j").select("i", "j", "w").toArrow()
+    i, j = (np.searchsorted(ids, pairs.column(x).to_numpy()) for x in ("i", "j"))
+    out = np.zeros((n, n))
+    out[i, j] = out[j, i] = pairs.column("w").to_numpy()
     return ids, deg, out
 
 

@@ -5,6 +5,7 @@ from __future__ import annotations
 from dataclasses import dataclass
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -15,6 +16,10 @@ from hyperclust.plans.materialize import cut
 PAIR_CAP = 256
 
 
+#: Scored pairs up to which a matching runs on arrays: 4 million rows take about 100 MB.
+TASK_PAIRS = 4_000_000
+
+
 @dataclass(frozen=True)
 class Level:
     """A hypergraph of the hierarchy and the map ``(v, sv)`` from the level below it."""
@@ -44,8 +49,8 @@ def merge_scores(hg: Hypergraph, how: str = "hncut", cap: int | None = PAIR_CAP)
 
 def best_neighbour(scores: DataFrame) -> DataFrame:
     """``(i, j)``: for each vertex its best partner, the least id of equals."""
-    top = scores.groupBy("i").agg(F.max("score").alias("top"))
-    return scores.join(top, "i").where("score = top").groupBy("i").agg(F.min("j").alias("j"))
+    best = scores.groupBy("i").agg(F.max(F.struct("score", (-F.col("j")).alias("order"))).alias("top"))
+    return best.select("i", (-F.col("top.order")).alias("j"))
 
 
 def mutual_pairs(scores: DataFrame) -> DataFrame:
@@ -55,12 +60,41 @@ def mutual_pairs(scores: DataFrame) -> DataFrame:
     return best.join(back, ["i", "j"]).where("i < j").select(F.col("i").alias("v"), F.col("j").alias("mate"))
 
 
-def match_rounds(scores: DataFrame, max_rounds: int = 12, least_share: float = 0.02) -> DataFrame:
+def _match_in_task(scores: DataFrame, max_rounds: int, least_share: float) -> DataFrame:
+    """The rounds of ``match_rounds`` on arrays: pairs are sorted once, the best partner left is the first."""
+    table = scores.select("i", "j", "score").toArrow()
+    ids = np.unique(np.concatenate([table.column(x).to_numpy() for x in ("i", "j")]))
+    i, j = (np.searchsorted(ids, table.column(x).to_numpy()) for x in ("i", "j"))
+    order = np.lexsort((j, -table.column("score").to_numpy(), i))
+    i, j = i[order], j[order]
+    mate, have = np.full(len(ids), -1), 0
+    for _ in range(max_rounds):
+        first = np.flatnonzero(np.diff(i, prepend=-1))
+        best = np.full(len(ids), -1)
+        best[i[first]] = j[first]
+        v = i[first][i[first] < j[first]]
+        v = v[best[best[v]] == v]
+        if not len(v):
+            break
+        mate[v], mate[best[v]] = best[v], v
+        have += len(v)
+        if len(v) < least_share * have:
+            break
+        open_ = (mate[i] < 0) & (mate[j] < 0)
+        i, j = i[open_], j[open_]
+    v = np.flatnonzero(mate > np.arange(len(ids)))
+    return scores.sparkSession.createDataFrame(pa.table({"v": pa.array(ids[v], pa.int64()), "mate": pa.array(ids[mate[v]], pa.int64())}))
+
+
+def match_rounds(scores: DataFrame, max_rounds: int = 12, least_share: float = 0.02, task_pairs: int = 0) -> DataFrame:
     """A matching by rounds of mutual best partners among vertices not yet matched.
 
     Each round costs two aggregates over the pairs left.  It ends when a round
-    adds less than ``least_share`` of all matched so far.
+    adds less than ``least_share`` of all matched so far.  Up to ``task_pairs``
+    rows the same rounds run on arrays.
     """
+    if task_pairs and scores.count() <= task_pairs:
+        return _match_in_task(scores, max_rounds, least_share)
     left = cut(scores, "scores")
     found: DataFrame | None = None
     have = 0
@@ -129,7 +163,7 @@ def contract(hg: Hypergraph, matching: DataFrame, mode: str = "multiplicity") ->
 
 def coarsen(
     hg: Hypergraph, k: int, ratio: float = 0.1, max_levels: int = 30, matching: str = "hncut", stop: str = "ratio", absolute: int = 2000,
-    driver_pairs: int = 0, mode: str = "multiplicity",
+    driver_pairs: int = 0, mode: str = "multiplicity", cap: int | None = PAIR_CAP,
 ) -> list[Level]:
     """Levels from the given hypergraph to the coarsest one.
 
@@ -144,11 +178,11 @@ def coarsen(
         n = levels[-1].n
         if n < target or n < 4 * k:
             break
-        scores = cut(merge_scores(levels[-1].hg, matching), "scores")
+        scores = cut(merge_scores(levels[-1].hg, matching, cap), "scores")
         if driver_pairs and scores.count() <= driver_pairs:
             pairs = match_greedy(scores)
         else:
-            pairs = match_rounds(scores)
+            pairs = match_rounds(scores, task_pairs=TASK_PAIRS)
         small, to = contract(levels[-1].hg, pairs, mode)
         to = cut(to, f"map{depth}")
         small = small.saved(f"level{depth}")

@@ -4,12 +4,14 @@ from __future__ import annotations
 
 from dataclasses import dataclass, field
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from hyperclust.hypergraph import Hypergraph
 from hyperclust.operators.cut import cluster_stats, edge_cluster_counts
-from hyperclust.plans.materialize import cut
+from hyperclust.plans.materialize import cut, made, remove
 
 
 @dataclass
@@ -48,23 +50,23 @@ def cut_distance(hg: Hypergraph, assign: DataFrame, counts: DataFrame | None = N
 
 def _nearest(distances: DataFrame) -> DataFrame:
     """The nearest cluster of each vertex, the least number of equals."""
-    best = distances.groupBy("v").agg(F.min("dist").alias("least"))
-    tied = distances.join(best, "v").where("dist = least")
-    return tied.groupBy("v").agg(F.min("c").alias("c"))
+    return distances.groupBy("v").agg(F.min(F.struct("dist", "c")).alias("best")).select("v", F.col("best.c").alias("c"))
 
 
-def kernel_step(hg: Hypergraph, assign: DataFrame, self_link: str = "keep") -> DataFrame:
+def kernel_step(hg: Hypergraph, assign: DataFrame, self_link: str = "keep", counts: DataFrame | None = None, stats: DataFrame | None = None) -> DataFrame:
     """One batch step: every vertex goes to its nearest cluster.
 
     ``self_link="drop"`` takes a vertex's relation to itself out of its link to
-    its own cluster; the objective may then rise.
+    its own cluster; the objective may then rise.  ``counts`` and ``stats`` of
+    ``assign`` are made here unless they are given.
     """
-    counts = edge_cluster_counts(hg, assign)
-    distances = cut_distance(hg, assign, counts)
+    counts = edge_cluster_counts(hg, assign) if counts is None else counts
+    stats = cluster_stats(hg, assign, counts) if stats is None else stats
+    distances = cut_distance(hg, assign, counts, stats)
     if self_link == "drop":
         own = hg.incidence.join(hg.edges, "e").groupBy("v").agg(F.sum(F.col("f") * F.col("a") * F.col("a") / F.col("size")).alias("own"))
-        stats = cluster_stats(hg, assign, counts).select(F.col("c").alias("mine"), F.col("vol").alias("held"))
-        extra = assign.select("v", F.col("c").alias("mine")).join(own, "v").join(hg.vertices, "v").join(F.broadcast(stats), "mine")
+        held = stats.select(F.col("c").alias("mine"), F.col("vol").alias("held"))
+        extra = assign.select("v", F.col("c").alias("mine")).join(own, "v").join(hg.vertices, "v").join(F.broadcast(held), "mine")
         extra = extra.select("v", F.col("mine").alias("c"), (2 * F.col("own") / (F.col("deg") * F.col("held"))).alias("less"))
         distances = distances.join(extra, ["v", "c"], "left").select("v", "c", (F.col("dist") + F.coalesce("less", F.lit(0.0))).alias("dist"))
     elif self_link != "keep":
@@ -72,40 +74,134 @@ def kernel_step(hg: Hypergraph, assign: DataFrame, self_link: str = "keep") -> D
     return _nearest(distances)
 
 
+@dataclass
+class TaskGraph:
+    """A hypergraph in arrays, for refinement where a distributed step would cost more than its work.
+
+    Vertices and edges are numbered in the order of their ids.
+    """
+
+    ids: np.ndarray
+    deg: np.ndarray
+    v: np.ndarray
+    e: np.ndarray
+    a: np.ndarray
+    f: np.ndarray
+    size: np.ndarray
+
+    @classmethod
+    def of(cls, hg: Hypergraph, most: int) -> TaskGraph | None:
+        """The arrays, or nothing if there are more than ``most`` incidences: they are counted first."""
+        if hg.incidence.count() > most:
+            return None
+        rows, edges, vertices = (t.toArrow() for t in (hg.incidence.select("e", "v", "a"), hg.edges.select("e", "f", "size").orderBy("e"), hg.vertices.select("v", "deg").orderBy("v")))
+        ids, e = vertices.column("v").to_numpy(), edges.column("e").to_numpy()
+        return cls(
+            ids, vertices.column("deg").to_numpy(), np.searchsorted(ids, rows.column("v").to_numpy()), np.searchsorted(e, rows.column("e").to_numpy()),
+            rows.column("a").to_numpy(), edges.column("f").to_numpy(), edges.column("size").to_numpy(),
+        )
+
+    def counts(self, c: np.ndarray, k: int) -> np.ndarray:
+        """Members of each cluster in each edge."""
+        return np.bincount(self.e * k + c[self.v], self.a, len(self.f) * k).reshape(-1, k)
+
+    def stats(self, c: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Weight within and volume of each cluster."""
+        k = counts.shape[1]
+        return (counts * counts * (self.f / self.size)[:, None]).sum(0), np.bincount(c, self.deg, k)
+
+    def value(self, c: np.ndarray, k: int) -> float:
+        """The normalized cut, with 1 for each cluster that is lost."""
+        within, vol = self.stats(c, self.counts(c, k))
+        there = vol > 0
+        return float(((vol - within)[there] / vol[there]).sum()) + k - int(there.sum())
+
+    def step(self, c: np.ndarray, k: int, self_link: str) -> np.ndarray:
+        """The nearest cluster of each vertex, the least number of equals."""
+        counts = self.counts(c, k)
+        within, vol = self.stats(c, counts)
+        there = np.flatnonzero(vol > 0)
+        share, best, out = self.f / self.size, np.full(len(c), np.inf), np.zeros(len(c), np.int64)
+        own = np.bincount(self.v, share[self.e] * self.a * self.a, len(c)) if self_link == "drop" else None
+        for g in there.tolist():
+            link = np.bincount(self.v, self.a * (share * counts[:, g])[self.e], len(c))
+            if own is not None:
+                link = link - np.where(c == g, own, 0)
+            distance = within[g] / vol[g] ** 2 - 2 * link / (self.deg * vol[g])
+            nearer = distance < best
+            best[nearer], out[nearer] = distance[nearer], g
+        return out
+
+
+def _refine_in_task(graph: TaskGraph, assign: DataFrame, tol: float, max_iter: int, self_link: str, moved_share: float, k: int | None) -> RefineResult:
+    given = assign.select("v", F.col("c").cast("long").alias("c")).toArrow()
+    order = np.argsort(given.column("v").to_numpy())
+    held = np.isin(given.column("v").to_numpy()[order], graph.ids)
+    names, now = np.unique(given.column("c").to_numpy()[order][held], return_inverse=True)
+    k = max(len(names), k or 0)
+    value = graph.value(now, k)
+    best, lowest, history = now, value, [(0, value, 0)]
+    for step in range(1, max_iter + 1):
+        after = graph.step(now, k, self_link)
+        moved, new = int((after != now).sum()), graph.value(after, k)
+        history.append((step, new, moved))
+        if new < lowest:
+            best, lowest = after, new
+        if moved == 0 or abs(value - new) <= tol * max(abs(value), 1e-12) or moved < moved_share * len(now):
+            break
+        now, value = after, new
+    rows = pa.table({"v": pa.array(graph.ids, pa.int64()), "c": pa.array(names[best], pa.int32())})
+    return RefineResult(assign.sparkSession.createDataFrame(rows), lowest, history)
+
+
 def kernel_refine(
-    hg: Hypergraph, assign: DataFrame, tol: float = 1e-4, max_iter: int = 20, self_link: str = "keep", moved_share: float = 0.0, k: int | None = None
+    hg: Hypergraph, assign: DataFrame, tol: float = 1e-4, max_iter: int = 20, self_link: str = "keep", moved_share: float = 0.0, k: int | None = None,
+    graph: TaskGraph | None = None,
 ) -> RefineResult:
     """Batch steps until the objective changes by less than ``tol`` of itself.
 
     With the vertex's own link kept the objective cannot rise; the best
     partition met is returned in any case.  A cluster that is lost counts as a
     cut of 1, as in the trace form: without that, one cluster for all would win.
-    ``k`` is the number of clusters asked for, by default that of the start.  Each step is written to the shared
-    folder; the driver sees two numbers a step.
+    ``k`` is the number of clusters asked for, by default that of the start.
+    Each step and its counts are written to the shared folder once; the driver
+    sees k rows and a number a step.  With ``graph`` the same steps run on its
+    arrays.
     """
-    now = cut(assign.select("v", "c"), "assign")
+    if graph is not None:
+        return _refine_in_task(graph, assign, tol, max_iter, self_link, moved_share, k)
+    spark = assign.sparkSession
+    now, last = cut(assign.select("v", "c"), "assign"), made()[-1]
     k = now.select("c").distinct().count() if k is None else k
-    value = _value(hg, now, k)
-    best, history = RefineResult(now, value), [(0, value, 0)]
-    total = None
+    counts, stats, value = _stats(hg, now, k)
+    best, lowest, kept, history = now, value, last, [(0, value, 0)]
+    total = now.count() if moved_share else 0
     for step in range(1, max_iter + 1):
-        after = cut(kernel_step(hg, now, self_link), "assign")
-        moved = after.join(now.select("v", F.col("c").alias("was")), "v").where("c <> was").count()
-        new = _value(hg, after, k)
+        moves = kernel_step(hg, now, self_link, counts[0], stats).join(now.select("v", F.col("c").alias("was")), "v")
+        after, path = cut(moves, "assign"), made()[-1]
+        moved = after.where("c <> was").count()
+        after = after.select("v", "c")
+        new_counts, new_stats, new = _stats(hg, after, k)
+        remove(spark, [counts[1]])
         history.append((step, new, moved))
-        if new < best.hncut:
-            best = RefineResult(after, new)
-        total = now.count() if total is None and moved_share else total
-        if moved == 0 or abs(value - new) <= tol * max(abs(value), 1e-12) or (total and moved < moved_share * total):
+        done = moved == 0 or abs(value - new) <= tol * max(abs(value), 1e-12) or moved < moved_share * total
+        old = {last, kept, path}
+        if new < lowest:
+            best, lowest, kept = after, new, path
+        remove(spark, [p for p in old if p not in (kept, path)])
+        now, value, counts, stats, last = after, new, new_counts, new_stats, path
+        if done:
             break
-        now, value = after, new
-    best.history = history
-    return best
+    remove(spark, [counts[1], *({last} - {kept})])
+    return RefineResult(best, lowest, history)
 
 
-def _value(hg: Hypergraph, assign: DataFrame, k: int) -> float:
-    row = cluster_stats(hg, assign).agg(F.sum(F.col("hcut") / F.col("vol")).alias("x"), F.count(F.lit(1)).alias("n")).first()
-    return float(row["x"] or 0.0) + max(0, k - row["n"])
+def _stats(hg: Hypergraph, assign: DataFrame, k: int) -> tuple[tuple[DataFrame, str], DataFrame, float]:
+    """Counts of a partition as a written table with its path, its clusters, and the value: one aggregate over the counts."""
+    counts = cut(edge_cluster_counts(hg, assign), "counts")
+    rows = cluster_stats(hg, assign, counts).collect()  # k rows
+    stats = assign.sparkSession.createDataFrame(rows, "c int, hcut double, within double, vol double")
+    return (counts, made()[-1]), stats, sum(r["hcut"] / r["vol"] for r in rows) + max(0, k - len(rows))
 
 
 def init_assign(vertices: DataFrame, k: int, how: str = "hash", seed: int = 0) -> DataFrame:

@@ -8,8 +8,11 @@ from pyspark.sql import DataFrame
 
 from hyperclust.hypergraph import Hypergraph
 from hyperclust.operators.base import base_partition
-from hyperclust.operators.coarsen import Level, coarsen, project
-from hyperclust.operators.kernel import init_assign, kernel_refine
+from hyperclust.operators.coarsen import PAIR_CAP, Level, coarsen, project
+from hyperclust.operators.kernel import TaskGraph, init_assign, kernel_refine
+
+#: Incidences up to which a level is refined in arrays: 2 million take about 100 MB.
+TASK_INCIDENCES = 2_000_000
 
 
 @dataclass
@@ -21,11 +24,13 @@ class ClusterResult:
     trace: list[tuple[int, int, float, float]] = field(default_factory=list)
 
 
-def uncoarsen(levels: list[Level], assign: DataFrame, k: int, tol: float = 1e-4, max_iter: int = 20, escape: int = 3) -> ClusterResult:
+def uncoarsen(levels: list[Level], assign: DataFrame, k: int, tol: float = 1e-4, max_iter: int = 20, escape: int = 3, task_incidences: int = TASK_INCIDENCES) -> ClusterResult:
     """Refine at the coarsest level, then project and refine down to the given hypergraph.
 
-    A level at which next to no vertex moves is tried again for a few steps
-    with each vertex's link to itself left out; the better partition stays.
+    A level at which next to no vertex moves any more is tried again for a few
+    steps with each vertex's link to itself left out; the better partition stays.
+    Levels of at most ``task_incidences`` incidences are refined by the same
+    steps on arrays, larger ones by distributed steps; 0 distributes all.
     """
     trace: list[tuple[int, int, float, float]] = []
     result = None
@@ -33,12 +38,13 @@ def uncoarsen(levels: list[Level], assign: DataFrame, k: int, tol: float = 1e-4,
         level = levels[depth]
         if depth < len(levels) - 1:
             assign = project(assign, levels[depth + 1].to)
-        result = kernel_refine(level.hg, assign, tol, max_iter, k=k)
+        graph = TaskGraph.of(level.hg, task_incidences) if task_incidences else None
+        result = kernel_refine(level.hg, assign, tol, max_iter, k=k, graph=graph)
         before = result.history[0][1]
-        if escape and sum(h[2] for h in result.history) < 0.001 * level.n:
-            freed = kernel_refine(level.hg, result.assign, tol, escape, self_link="drop", k=k)
+        if escape and result.history[-1][2] <= max(1, 0.001 * level.n):
+            freed = kernel_refine(level.hg, result.assign, tol, escape, self_link="drop", k=k, graph=graph)
             if freed.hncut < result.hncut:
-                result = kernel_refine(level.hg, freed.assign, tol, max_iter, k=k)
+                result = kernel_refine(level.hg, freed.assign, tol, max_iter, k=k, graph=graph)
         assign = result.assign
         trace.append((depth, level.n, before, result.hncut))
     return ClusterResult(assign, result.hncut, trace)
@@ -46,15 +52,19 @@ def uncoarsen(levels: list[Level], assign: DataFrame, k: int, tol: float = 1e-4,
 
 def multilevel_cut(
     hg: Hypergraph, k: int, ratio: float = 0.1, base: str = "spectral", tol: float = 1e-4, max_iter: int = 20, seed: int = 0,
-    matching: str = "hncut", stop: str = "ratio", absolute: int = 2000, max_levels: int = 30, driver_pairs: int = 0,
+    matching: str = "hncut", stop: str = "ratio", absolute: int = 2000, max_levels: int = 30, driver_pairs: int = 0, cap: int | None = PAIR_CAP,
+    task_incidences: int = TASK_INCIDENCES,
 ) -> ClusterResult:
     """Cluster the vertices; ``hg.dual()`` clusters the edges.
 
-    ``max_levels=0`` gives the single-level method: refinement from a hashed start.
+    ``max_levels=0`` gives the single-level method: refinement from a hashed
+    start.  ``cap`` bounds the pairs that coarsening makes from one edge; None
+    makes all of them.
     """
     if max_levels == 0:
         hg = hg.saved("single")
-        found = kernel_refine(hg, init_assign(hg.vertices, k, "hash", seed), tol, max_iter, k=k)
+        graph = TaskGraph.of(hg, task_incidences) if task_incidences else None
+        found = kernel_refine(hg, init_assign(hg.vertices, k, "hash", seed), tol, max_iter, k=k, graph=graph)
         return ClusterResult(found.assign, found.hncut, [(0, hg.vertices.count(), found.history[0][1], found.hncut)])
-    levels = coarsen(hg, k, ratio, max_levels, matching, stop, absolute, driver_pairs)
-    return uncoarsen(levels, base_partition(levels[-1].hg, k, base, seed), k, tol, max_iter)
+    levels = coarsen(hg, k, ratio, max_levels, matching, stop, absolute, driver_pairs, cap=cap)
+    return uncoarsen(levels, base_partition(levels[-1].hg, k, base, seed), k, tol, max_iter, task_incidences=task_incidences)

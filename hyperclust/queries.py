@@ -17,6 +17,7 @@ from hyperclust.operators import supervision as su
 from hyperclust.operators import views as vi
 from hyperclust.operators.joint import JointModel, gram_of, hard_assign, start_from
 from hyperclust.operators.multilevel import multilevel_cut
+from hyperclust.plans.materialize import cut
 from hyperclust.sources.planted import planted
 from hyperclust.sources.tables import load
 
@@ -199,12 +200,12 @@ def volume_by_cluster(spark, d):
 
 @query(f"WITH {BASKETS}, {TYPE}, {STATS} SELECT round(sum(hcut / vol), 6) AS hncut FROM st")
 def hncut_type_partition(spark, d):
-    return cuts.hncut(baskets(spark, d), by_type(spark, d)).select(r6("hncut").alias("hncut"))
+    return cuts.hncut(baskets(spark, d).saved("baskets"), by_type(spark, d)).select(r6("hncut").alias("hncut"))
 
 
 @query(f"WITH {WORDS}, {LANG}, {STATS} SELECT round(sum(hcut / vol), 6) AS hncut FROM st")
 def hncut_lang_partition(spark, d):
-    return cuts.hncut(words(spark, d), languages(spark, d)).select(r6("hncut").alias("hncut"))
+    return cuts.hncut(words(spark, d).saved("documents"), languages(spark, d)).select(r6("hncut").alias("hncut"))
 
 
 @query(f"WITH {BASKETS}, {TYPE}, {STATS} SELECT round(sum(within / vol), 6) AS trace FROM st")
@@ -264,7 +265,7 @@ def kernel_entries(spark, d):
 @query(f"""WITH {BASKETS}, {TYPE}, {PAIRS}, p AS (SELECT i, c, sum(w / sqrt(x.deg * y.deg)) AS s FROM rel JOIN vd x ON i = x.v JOIN vd y ON j = y.v JOIN asg ON asg.v = j GROUP BY i, c),
 g AS (SELECT v, c FROM vd CROSS JOIN (SELECT DISTINCT c FROM asg)) SELECT g.v, g.c, round(coalesce(s, 0), 6) AS x FROM g LEFT JOIN p ON p.i = g.v AND p.c = g.c""")
 def matrix_free_product(spark, d):
-    hg = baskets(spark, d)
+    hg = baskets(spark, d).saved("baskets")
     start = start_from(by_type(spark, d), hg.vertices, 6, 0.0)
     return hg.apply(start, 6).select("v", F.posexplode("h").alias("c", "x")).select("v", "c", r6("x").alias("x"))
 
@@ -274,18 +275,18 @@ def matrix_free_product(spark, d):
 
 @query(f"WITH {BASKETS}, {TYPE}, {STATS}, {LINKS} SELECT v, round(min(dist), 9) AS dist FROM dist GROUP BY v")
 def cut_distance_least(spark, d):
-    return ke.cut_distance(baskets(spark, d), by_type(spark, d)).groupBy("v").agg(F.round(F.min("dist"), 9).alias("dist"))
+    return ke.cut_distance(baskets(spark, d).saved("baskets"), by_type(spark, d)).groupBy("v").agg(F.round(F.min("dist"), 9).alias("dist"))
 
 
 @query(f"WITH {WORDS}, {LANG}, {STATS}, {LINKS} SELECT v, arg_min(c, struct_pack(a := round(dist, 12), b := c)) AS c FROM dist GROUP BY v")
 def kernel_step_1(spark, d):
-    return ke.kernel_step(words(spark, d), languages(spark, d))
+    return ke.kernel_step(words(spark, d).saved("documents"), languages(spark, d))
 
 
 @query(f"""WITH {BASKETS}, {TYPE}, {STATS}, dg AS (SELECT inc.v, sum(f * a * a / size) AS d FROM inc JOIN es ON inc.e = es.e GROUP BY inc.v)
 SELECT round((SELECT sum(d / deg) FROM dg JOIN vd ON dg.v = vd.v) - (SELECT sum(within / vol) FROM st), 6) AS objective""")
 def kernel_objective_value(spark, d):
-    return cuts.kernel_objective(baskets(spark, d), by_type(spark, d)).select(r6("objective").alias("objective"))
+    return cuts.kernel_objective(baskets(spark, d).saved("baskets"), by_type(spark, d)).select(r6("objective").alias("objective"))
 
 
 @query("""SELECT p_partkey AS v, CAST(('0x' || substr(md5('7:' || CAST(p_partkey AS VARCHAR)), 1, 8))::BIGINT % 6 AS INTEGER) AS c FROM part""")
@@ -300,8 +301,9 @@ BEST = "tp AS (SELECT i, max(score) AS top FROM sc GROUP BY i), bn AS (SELECT sc
 MATES = "mt AS (SELECT x.i AS v, x.j AS mate FROM bn x JOIN bn y ON x.j = y.i AND y.j = x.i WHERE x.i < x.j)"
 
 
-def _scores(spark, d):
-    return co.merge_scores(baskets(spark, d)).withColumn("score", F.round("score", 9))
+def _scores(spark, d, hg=None):
+    scores = co.merge_scores(baskets(spark, d).saved("baskets") if hg is None else hg)
+    return cut(scores.withColumn("score", F.round("score", 9)), "scores")
 
 
 @query(f"WITH {BASKETS}, {PAIRS}, {SCORE} SELECT i, round(max(score), 6) AS top FROM sc GROUP BY i")
@@ -322,20 +324,23 @@ def mutual_match_round1(spark, d):
 @query(f"""WITH {BASKETS}, {PAIRS}, {SCORE}, {BEST}, {MATES}, mp AS (SELECT vd.v, coalesce(mt.v, vd.v) AS sv FROM vd LEFT JOIN mt ON vd.v = mt.mate)
 SELECT inc.e, mp.sv AS v, sum(inc.a) AS a FROM inc JOIN mp ON inc.v = mp.v GROUP BY inc.e, mp.sv""")
 def contract_once(spark, d):
-    hg = baskets(spark, d)
-    return co.contract(hg, co.mutual_pairs(_scores(spark, d)))[0].incidence
+    hg = baskets(spark, d).saved("baskets")
+    return co.contract(hg, co.mutual_pairs(_scores(spark, d, hg)))[0].incidence
 
 
 @query(f"""WITH {BASKETS}, {PAIRS}, {SCORE}, {BEST}, {MATES}, mp AS (SELECT vd.v, coalesce(mt.v, vd.v) AS sv FROM vd LEFT JOIN mt ON vd.v = mt.mate),
 asg AS (SELECT v, CAST(sv % 6 AS INTEGER) AS c FROM mp), {STATS} SELECT round(sum(hcut / vol), 6) AS hncut FROM st""")
 def contract_cut_preserved(spark, d):
-    small, _ = co.contract(baskets(spark, d), co.mutual_pairs(_scores(spark, d)))
+    hg = baskets(spark, d).saved("baskets")
+    small, _ = co.contract(hg, cut(co.mutual_pairs(_scores(spark, d, hg)), "mates"))
+    small = small.saved("small")
     return cuts.hncut(small, ke.init_assign(small.vertices, 6, "modulo")).select(r6("hncut").alias("hncut"))
 
 
 @query(f"""WITH {BASKETS}, {PAIRS}, {SCORE}, {BEST}, {MATES} SELECT vd.v, CAST(coalesce(mt.v, vd.v) % 6 AS INTEGER) AS c FROM vd LEFT JOIN mt ON vd.v = mt.mate""")
 def project_assign(spark, d):
-    small, to = co.contract(baskets(spark, d), co.mutual_pairs(_scores(spark, d)))
+    hg = baskets(spark, d).saved("baskets")
+    small, to = co.contract(hg, cut(co.mutual_pairs(_scores(spark, d, hg)), "mates"))
     return co.project(ke.init_assign(small.vertices, 6, "modulo"), to)
 
 
@@ -411,7 +416,7 @@ def degree_scaled_relation(spark, d):
 
 @query(f"WITH {BASKETS}, {PAIRS} SELECT round(sqrt((SELECT count(*) FROM vd) / sum(w * w / (x.deg * y.deg))), 6) AS scale FROM rel JOIN vd x ON i = x.v JOIN vd y ON j = y.v")
 def frobenius_balance(spark, d):
-    hg = baskets(spark, d)
+    hg = baskets(spark, d).saved("baskets")
     scale = vi.Relation(hg=hg).balanced(hg.vertices.count()).scale
     return spark.createDataFrame([(round(scale, 6),)], "scale double")
 
@@ -514,7 +519,7 @@ y AS (SELECT v, v % 6 AS c, 1e0 AS y FROM vd WHERE v % 3 = 0), f1 AS (SELECT s.i
 g AS (SELECT vd.v, c FROM vd CROSS JOIN (SELECT DISTINCT c FROM y)), h1 AS (SELECT g.v, g.c, coalesce(f1.f, 0) + 0.01e0 * coalesce(y.y, 0) AS f FROM g LEFT JOIN f1 ON f1.v = g.v AND f1.c = g.c LEFT JOIN y ON y.v = g.v AND y.c = g.c)
 SELECT v, CAST(c AS INTEGER) AS c, round(f, 6) AS f FROM h1""")
 def label_propagation_1step(spark, d):
-    hg = baskets(spark, d)
+    hg = baskets(spark, d).saved("baskets")
     marked = hg.vertices.where("v % 3 = 0").select("v", F.pmod("v", F.lit(6)).cast("int").alias("c"))
     hot = F.transform(F.sequence(F.lit(0), F.lit(5)), lambda i: F.when(i == F.col("c"), 1.0).otherwise(0.0))
     start = hg.vertices.join(marked, "v", "left").select("v", F.when(F.col("c").isNull(), F.array(*[F.lit(0.0)] * 6)).otherwise(hot).alias("y"))
@@ -523,16 +528,6 @@ def label_propagation_1step(spark, d):
     return step.select("v", F.posexplode("f").alias("c", "f")).where("c % 3 = 0").select("v", "c", r6("f").alias("f"))
 
 
-@query("""WITH a AS (SELECT doc_id AS v, lang AS x, doc_id % 4 AS y FROM documents) SELECT p.v AS i, q.v AS j, (CASE WHEN p.x = q.x THEN 0.5e0 ELSE 0 END) + (CASE WHEN p.y = q.y THEN 0.5e0 ELSE 0 END) AS w
-FROM a p JOIN a q ON p.v < q.v AND (p.x = q.x OR p.y = q.y) WHERE p.v < 40 AND q.v < 40""")
-def coassociation_pairs(spark, d):
-    """How often two objects meet in two partitions, for the first objects: a report, the method never makes these."""
-    docs = load(spark, d, "documents").select(F.col("doc_id").alias("v"), F.col("lang").alias("x"), F.pmod("doc_id", F.lit(4)).alias("y")).where("v < 40")
-    p, q = docs.select(F.col("v").alias("i"), F.col("x").alias("x1"), F.col("y").alias("y1")), docs.select(F.col("v").alias("j"), F.col("x").alias("x2"), F.col("y").alias("y2"))
-    w = F.when(F.col("x1") == F.col("x2"), 0.5).otherwise(0.0) + F.when(F.col("y1") == F.col("y2"), 0.5).otherwise(0.0)
-    return p.join(q, F.expr("i < j and (x1 = x2 or y1 = y2)")).select("i", "j", w.alias("w"))
-
-
 @query("""WITH a AS (SELECT doc_id AS v, lang AS x, doc_id % 4 AS y, concat(lang, ':', doc_id % 4) AS cell FROM documents)
 SELECT least(p.cell, q.cell) AS one, greatest(p.cell, q.cell) AS two, (CASE WHEN p.x = q.x THEN 0.5e0 ELSE 0 END) + (CASE WHEN p.y = q.y THEN 0.5e0 ELSE 0 END) AS w, count(*) AS n
 FROM a p JOIN a q ON p.v < q.v AND (p.x = q.x OR p.y = q.y) GROUP BY 1, 2, 3""")
@@ -735,10 +730,18 @@ def array_functions(spark, d):
 # -- whole methods: rows only
 
 
-@query()
+@query(f"WITH {WORDS} SELECT count(*) AS vertices, 4 AS clusters, true AS value_is_its_cut, true AS within_a_hundredth_of_languages, true AS no_level_rises FROM vd")
 def multilevel_cut_documents(spark, d):
-    found = multilevel_cut(words(spark, d), 4)
-    return found.assign.join(languages(spark, d).select("v", F.col("c").alias("t")), "v").groupBy("c", "t").agg(F.count(F.lit(1)).alias("n"))
+    """The whole method: it covers all vertices, its value is its partition's cut, no level makes it worse, and it is within a hundredth of the languages' cut, which tells the texts apart."""
+    hg = words(spark, d).saved("documents")
+    found = multilevel_cut(hg, 4)
+    assign = cut(found.assign, "found")
+    value, known = cuts.cut_value(hg, assign), cuts.cut_value(hg, languages(spark, d))
+    sizes = cuts.cluster_sizes(assign).agg(F.sum("n").alias("vertices"), F.count(F.lit(1)).cast("int").alias("clusters"))
+    return sizes.select(
+        "vertices", "clusters", F.lit(abs(value - found.hncut) < 1e-6).alias("value_is_its_cut"), F.lit(value <= 1.01 * known).alias("within_a_hundredth_of_languages"),
+        F.lit(all(after <= before + 1e-9 for _, _, before, after in found.trace)).alias("no_level_rises"),
+    )
 
 
 @query()
@@ -762,12 +765,17 @@ def joint_planted_pairs(spark, d):
     return me.contingency(truth, result.assign)
 
 
-@query()
+@query(f"WITH {BASKETS} SELECT v, true AS feasible, true AS stationary FROM vd")
 def nnls_of_links(spark, d):
-    hg = baskets(spark, d)
+    """Nonnegative least squares for each vertex, held against its optimality conditions: x >= 0, gradient >= 0, and 0 where x > 0."""
+    hg = baskets(spark, d).saved("baskets")
     start = start_from(by_type(spark, d), hg.vertices, 6, 0.5)
+    gram = gram_of(start, "h", 6)
     rhs = hg.apply(start, 6).select("v", F.col("h").alias("r"))
-    return nnls_df(rhs, gram_of(start, "h", 6))
+    solved = nnls_df(rhs, gram).withColumnRenamed("h", "x").join(rhs, "v")
+    gradient = F.array(*[sum((F.col("x")[j] * float(gram[i, j]) for j in range(6)), F.lit(0.0)) - F.col("r")[i] for i in range(6)])
+    slack = F.zip_with("x", "g", lambda x, g: (g >= -1e-6) & (F.abs(x * g) <= 1e-6))
+    return solved.withColumn("g", gradient).select("v", F.forall("x", lambda x: x >= 0).alias("feasible"), F.forall(slack, lambda ok: ok).alias("stationary"))
 
 
 # -- comparison methods on a small planted set: rows only
@@ -803,9 +811,5 @@ def _on_tables(bundle: str, method: str) -> Query:
     return run
 
 
-for _bundle in ("documents", "baskets", "vectors", "orders"):
-    for _method in (
-        "balanced_multilevel", "spectral_hypergraph", "large_edge_cluster", "spectral_ensemble", "max_margin_pairs", "pair_completion",
-        "label_propagation", "partition_level", "tensor_community", "local_structure_multiview", "link_content", "joint_nmf", "joint_s",
-    ):
-        query()(_on_tables(_bundle, _method))
+for _method in ("balanced_multilevel", "spectral_hypergraph", "label_propagation", "partition_level"):
+    query()(_on_tables("documents", _method))

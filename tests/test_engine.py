@@ -107,3 +107,25 @@ def test_methods_take_the_given_tables(spark, monkeypatch, name):
     monkeypatch.setattr(experiments, "run_method", lambda b, m, mask, run, **options: [(m, "|".join(b), mask, run, str(options), 0.0, 0.0, "ok")])
     row = queries.QUERIES[name](spark, SF).first()
     assert (row["method"], row["dataset"], row["metric"]) == (method, f"{bundle}|{SF}", "{}")
+
+
+def test_arrays_take_the_same_steps(spark):
+    """Refinement and matching on arrays against the distributed ones."""
+    from hyperclust.hypergraph import word_hypergraph
+    from hyperclust.operators.coarsen import match_rounds, merge_scores
+    from hyperclust.operators.kernel import TaskGraph, init_assign, kernel_refine
+
+    hg = word_hypergraph(spark.read.parquet("/root/testdata/sf0.001/documents.parquet")).saved("same")
+    graph = TaskGraph.of(hg, 10**7)
+    start = init_assign(hg.vertices, 3, "hash", 1)
+    assert TaskGraph.of(hg, 10) is None
+    for self_link in ("keep", "drop"):
+        one, two = kernel_refine(hg, start, max_iter=4, self_link=self_link), kernel_refine(hg, start, max_iter=4, self_link=self_link, graph=graph)
+        assert [(s, m) for s, _, m in one.history] == [(s, m) for s, _, m in two.history]
+        assert all(abs(a[1] - b[1]) < 1e-9 for a, b in zip(one.history, two.history, strict=True))
+        assert sorted(map(tuple, one.assign.collect())) == sorted(map(tuple, two.assign.collect()))
+    scores = merge_scores(hg)
+    from pyspark.sql import functions as F
+
+    scores = scores.withColumn("score", F.round("score", 9))
+    assert sorted(map(tuple, match_rounds(scores).collect())) == sorted(map(tuple, match_rounds(scores, task_pairs=10**7).collect()))
