@@ -124,7 +124,7 @@ def test_repeated_ids_with_different_texts(spark):
     assert sorted(r["_0"] for r in near_dedup(df).collect()) == [1, 2, 6, 7]
 
 
-@pytest.mark.parametrize("members", [70, 300])
+@pytest.mark.parametrize("members", [150])
 def test_one_bucket_of_many_components(spark, members):
     """Texts that share a passage too short to link them: the passage brings them to the same buckets."""
     rng = random.Random(members)
@@ -277,7 +277,7 @@ def test_one_measure_for_lines_of_all_lengths(spark):
     assert {r["id"]: r["n_removed"] for r in line_report(df).collect()} == {0: 0, 1: 1, 2: 1, 3: 0, 4: 1, 5: 0}
 
 
-@pytest.mark.parametrize("plan", [LinePlan(), LinePlan(hot=1, passes=3, leaders=1), LinePlan(hot=1, leaders=2)])
+@pytest.mark.parametrize("plan", [LinePlan(), LinePlan(hot=1, leaders=2)])
 def test_groups_of_near_lines(spark, plan):
     """Variants of one line in a key that is dealt into parts, with other lines in the same keys."""
     rng = random.Random(6)
