@@ -811,5 +811,8 @@ def _on_tables(bundle: str, method: str) -> Query:
     return run
 
 
-for _method in ("balanced_multilevel", "spectral_hypergraph", "label_propagation", "partition_level"):
-    query()(_on_tables("documents", _method))
+for _bundle, _method in (
+    ("documents", "balanced_multilevel"), ("documents", "spectral_hypergraph"), ("documents", "label_propagation"), ("documents", "partition_level"),
+    ("baskets", "joint_nmf"), ("vectors", "joint_s"), ("orders", "link_content"),
+):
+    query()(_on_tables(_bundle, _method))
