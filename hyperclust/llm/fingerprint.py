@@ -25,6 +25,8 @@ _BASE = 0x9E3779B97F4A7C15  # odd, so it has an inverse modulo 2**64
 _INVERSE = pow(_BASE, -1, 1 << 64)
 _STRETCH = 1 << 18  # bytes hashed at a time: memory doesn't grow with a text
 _MIX = np.uint64(0xFF51AFD7ED558CCD)
+#: Stands for a null id in id order.
+NO_ID = -(1 << 63)
 
 
 def _powers(base: int) -> np.ndarray:
@@ -164,18 +166,17 @@ def with_next(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -
 
     ``(block, ahead, id, text)``, sorted within partitions: in a block, the row
     after each row with ``ahead = 0`` is the next document in id order; after
-    the last document comes the first.  Only quantiles and the least id of each
-    block, a number of rows fixed by the number of partitions, pass the driver.
-    Rows with a null id are left out.
+    the last document comes the first.  Borders come from a range partitioning
+    of the ids alone, and only the least id of each block passes the driver, a
+    number of rows fixed by the number of partitions.  A null id counts as the
+    least; rows of equal id follow each other by text.
     """
     spark = docs.sparkSession
-    thin = docs.where(F.col(id_col).isNotNull()).select(
-        F.col(id_col).cast("long").alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text")
-    )
+    thin = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(NO_ID)).alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
     parts = max(docs.rdd.getNumPartitions(), int(spark.conf.get("spark.sql.shuffle.partitions")))
-    blocks = 4 * parts
-    cuts = thin.select("id").approxQuantile("id", [i / blocks for i in range(1, blocks)], 0.25 / blocks)
-    splits = [float("-inf"), *sorted(set(cuts)), float("inf")]
+    spread = thin.select("id").repartitionByRange(4 * parts, "id").groupBy(F.spark_partition_id().alias("part")).agg(F.min("id").alias("first"))
+    cuts = sorted(float(r["first"]) for r in spread.collect())
+    splits = [float("-inf"), *sorted(set(cuts[1:])), float("inf")]
     if len(splits) > 2:
         bucket = Bucketizer(splits=splits, inputCol="at", outputCol="bucket")
         placed = bucket.transform(thin.withColumn("at", F.col("id").cast("double"))).withColumn("block", F.col("bucket").cast("int"))
@@ -194,7 +195,8 @@ def edited_fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str =
 
     ``(id, n_chars, edited_sha256, fingerprint, edited_fingerprint,
     next_fingerprint)``.  The edited text has its last floor(n/2) code points
-    replaced by the first as many, or all, of the next document.
+    replaced by the first as many, or all, of the next document.  Rows with a
+    null id are fingerprinted too, before all others.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -219,4 +221,5 @@ def edited_fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str =
             )
 
     schema = "id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, next_fingerprint string"
-    return mapped(with_next(docs, id_col, text_col), run, schema)
+    out = mapped(with_next(docs, id_col, text_col), run, schema)
+    return out.withColumn("id", F.nullif("id", F.lit(NO_ID)))

@@ -90,6 +90,23 @@ def test_edited_texts(spark, n):
         assert got[i]["fingerprint"] == fp.fingerprint(t) and got[i]["edited_fingerprint"] == fp.fingerprint(edited) and got[i]["next_fingerprint"] == fp.fingerprint(follow)
 
 
+def test_edited_texts_of_null_and_repeated_ids(spark):
+    rows = [(None, "a null id's text " * 9), (7, "second of an id " * 30), (7, "first of an id " * 30), (-4, ""), (1 << 60, "last " * 40)]
+    got = fp.edited_fingerprints(spark.createDataFrame(rows, "doc_id long, text string").repartition(3)).collect()
+    order = sorted(rows, key=lambda r: (r[0] is not None, r[0] or 0, r[1]))
+    expected = []
+    for at, (i, t) in enumerate(order):
+        follow = order[(at + 1) % len(order)][1]
+        edited = t[: len(t) - len(t) // 2] + follow[: len(t) // 2]
+        expected.append((i, len(t), hashlib.sha256(edited.encode()).hexdigest(), fp.fingerprint(t), fp.fingerprint(edited), fp.fingerprint(follow)))
+    assert sorted(map(tuple, got), key=str) == sorted(expected, key=str)
+
+
+def test_edited_texts_of_an_empty_table(spark):
+    assert fp.edited_fingerprints(spark.createDataFrame([], "doc_id long, text string")).collect() == []
+
+
+
 def test_likeness(spark):
     df = spark.createDataFrame([("3:abcdefgh:abcd", "3:abcdefgh:abcd"), ("3:abcdefgh:wxyz", "3:abcdefgx:0000"), ("3:abcdefgh:x", "6:abcdefgh:y"), ("3:aaaa:b", "48:aaaa:b"), ("3::", "3:abcd:e")], "a string, b string")
     got = [r[0] for r in df.select(fp.likeness(F.col("a"), F.col("b"))).collect()]
