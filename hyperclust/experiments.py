@@ -14,7 +14,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from hyperclust.baselines import multiview, structure, supervised
-from hyperclust.hypergraph import Hypergraph, word_hypergraph
+from hyperclust.hypergraph import Hypergraph, word_hypergraph, word_rows
 from hyperclust.operators import measures, views
 from hyperclust.operators.cut import cut_value
 from hyperclust.operators.joint import JointModel
@@ -72,6 +72,34 @@ def baskets_bundle(spark: SparkSession, d: str) -> Bundle:
     return Bundle("baskets", 6, hg, [numbers, clicks], [], cut(truth, "truth"))
 
 
+def sessions_bundle(spark: SparkSession, d: str, k: int = 6) -> Bundle:
+    """Keys of events and the days of users that hold them; hours and kinds of events; users.
+
+    The classes are remainders of the keys, which no view tells: scores are those of chance.
+    """
+    events = load(spark, d, "events").select("ts", "user_id", "event_type", F.get_json_object("props", "$.k").cast("long").alias("key"))
+    events = cut(events.where("key is not null"), "events")
+    day = F.col("user_id") * 100_000 + F.datediff(F.to_date("ts"), F.lit("1970-01-01").cast("date"))
+    hg = Hypergraph.from_incidence(events.select(day.alias("day"), "key"), "day", "key").saved("sessions")
+    kinds = cut(views.bipartite_view(events.select("key", F.xxhash64("event_type", F.hour("ts")).alias("kind")), "key", "kind"), "kinds")
+    users = cut(views.bipartite_view(events, "key", "user_id"), "users")
+    truth = hg.vertices.select("v", F.pmod("v", F.lit(k)).cast("int").alias("t"))
+    return Bundle("sessions", k, hg, [kinds, users], [], cut(truth, "truth"))
+
+
+def pages_bundle(spark: SparkSession, d: str) -> Bundle:
+    """Pages, as the edges of the words' hypergraph; counts of tags; hosts; the language of the markup."""
+    pages = load(spark, d, "pages").select("page_id", "url", "html")
+    plain = F.regexp_replace("html", r"(?s)<script.*?</script>|<style.*?</style>|<!--.*?-->|<[^>]*>", " ")
+    held = word_rows(pages.select("page_id", plain.alias("plain")), "page_id", "plain").select("doc", F.xxhash64("word").alias("word"))
+    hg = Hypergraph.from_incidence(held, "doc", "word").dual().saved("pages")
+    tags = pages.select("page_id", F.explode(F.regexp_extract_all("html", F.lit(r"<([a-zA-Z][a-zA-Z0-9]*)"), F.lit(1))).alias("tag"))
+    tags = cut(views.bipartite_view(tags.select("page_id", F.xxhash64(F.lower("tag")).alias("tag")), "page_id", "tag"), "tags")
+    hosts = cut(views.keyword_view(pages.select("page_id", F.regexp_extract("url", r"^[a-z]+://([^/]+)", 1).alias("host")), "page_id", "host"), "hosts")
+    truth = _classes(pages.select("page_id", F.regexp_extract("html", r"<html[^>]* lang=\"([a-zA-Z]+)", 1).alias("lang")), "page_id", "lang")
+    return Bundle("pages", 4, hg, [tags, hosts], [], cut(truth.join(hg.vertices.select("v"), "v", "left_semi"), "truth"))
+
+
 def vectors_bundle(spark: SparkSession, d: str, neighbours: int = 10) -> Bundle:
     """Vectors and their nearest neighbours; their parts by sign; the label."""
     emb = load(spark, d, "embeddings")
@@ -200,17 +228,19 @@ def run_workload(spark: SparkSession, d: str, workload: str, seed: int = 0, runs
             for method in ("large_edge_cluster", "spectral_hypergraph", "balanced_multilevel", "multilevel_cut"):
                 each(b, method)
     elif workload == "W-8":  # views added one at a time
-        b = docs()
-        each(b, "multilevel_cut", name="hypergraph")
-        each(Bundle(b.name, b.k, b.hg, b.features[:1], [], b.truth), "joint_u", name="hypergraph+features")
-        each(Bundle(b.name, b.k, b.hg, b.features, b.relations, b.truth), "joint_u", name="all views")
-        each(b, "joint_p", name="all views+labels")
+        for b in (docs(), baskets_bundle(spark, d)):
+            each(b, "multilevel_cut", name="hypergraph")
+            for upto in range(1, len(b.features) + 1):
+                each(Bundle(b.name, b.k, b.hg, b.features[:upto], [], b.truth), "joint_u", name=f"hypergraph+{upto} features")
+            if b.relations:
+                each(b, "joint_u", name="all views")
+            each(b, "joint_p", name="all views+labels")
     elif workload == "W-9":  # random against structural start
         for b in (docs(), vectors_bundle(spark, d), planted_bundle(spark, 4, 1000, 1000, 2, seed)):
             for init in ("random", "cut"):
                 each(b, "joint_p", name=f"start {init}", init=init)
     elif workload in ("W-10", "W-16"):  # all methods: scores, or times on one set
-        for make in _bundles(spark, d) if workload == "W-10" else [lambda: baskets_bundle(spark, d)]:
+        for make in _bundles(spark, d) if workload == "W-10" else [lambda: sessions_bundle(spark, d)]:
             b = make()
             for method in METHODS:
                 if method not in ("joint_s", "joint_u"):
@@ -241,10 +271,11 @@ def run_workload(spark: SparkSession, d: str, workload: str, seed: int = 0, runs
             for normalize in (True, False):
                 each(b, "joint_p", name=f"normalize {normalize}", normalize=normalize)
     elif workload == "W-18":  # coarsening heuristics
-        b = docs()
-        for matching in ("hncut", "heavy", "random"):
-            for stop in ("ratio", "absolute"):
-                each(b, "multilevel_cut", name=f"{matching}/{stop}", matching=matching, stop=stop, absolute=100)
+        for make in _bundles(spark, d):
+            b = make()
+            for matching in ("hncut", "heavy", "random"):
+                for stop in ("ratio", "absolute"):
+                    each(b, "multilevel_cut", name=f"{matching}/{stop}", matching=matching, stop=stop, absolute=100)
     elif workload == "W-19":  # many levels against one
         b = docs()
         each(b, "multilevel_cut", name="multilevel")
@@ -257,7 +288,7 @@ def run_workload(spark: SparkSession, d: str, workload: str, seed: int = 0, runs
             b = planted_bundle(spark, k, max(200, int(n * scale)), max(200, int(m * scale)), max(2, int(features * min(1, scale * 10))), seed)
             each(b, "joint_p", name=name)
     else:
-        makers = {"W-1b": baskets_bundle, "W-2": documents_bundle, "W-3": vectors_bundle, "W-4": orders_bundle, "W-5": lambda s, p: orders_bundle(s, p, 10)}
+        makers = {"W-1": sessions_bundle, "W-1b": baskets_bundle, "W-4b": pages_bundle, "W-2": documents_bundle, "W-3": vectors_bundle, "W-4": orders_bundle, "W-5": lambda s, p: orders_bundle(s, p, 10)}
         if workload not in makers:
             raise ValueError(f"unknown workload {workload!r}")
         b = makers[workload](spark, d)

@@ -104,6 +104,17 @@ def relative_gain(better: float, base: float) -> float:
     return (better - base) / base
 
 
+def mean_gain(runs: DataFrame, better: str, base: str) -> DataFrame:
+    """``(metric, gain, sets)``: one method's gain over another's, a mean over the data sets that have both."""
+
+    def value_of(method: str):
+        return F.avg(F.when(F.col("method") == method, F.col("value")))
+
+    means = runs.where("status = 'ok'").groupBy("dataset", "metric").agg(value_of(better).alias("better"), value_of(base).alias("base"))
+    gain = relative_gain(F.col("better"), F.col("base"))
+    return means.where("better is not null and base <> 0").groupBy("metric").agg(F.avg(gain).alias("gain"), F.count(F.lit(1)).alias("sets"))
+
+
 def nnls_flops(k: int, n: int, columns: int, nonzeros: int, rounds: int) -> float:
     """Bound on the operations of one block of nonnegative least squares."""
     return 4 * k * nonzeros + 2 * (n + columns) * k * k + rounds * (k**3 / 3 + 2 * (n + columns) * k * k)

@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from hyperclust.operators.components import connected_components
+from hyperclust.plans.materialize import cut
 
 
 def seeded(seed: int, *columns: str) -> Column:
@@ -26,11 +27,31 @@ def label_mask(labels: DataFrame, objects: DataFrame) -> DataFrame:
     return objects.select("v").join(labels.select("v", F.lit(True).alias("seen")), "v", "left").select("v", F.coalesce("seen", F.lit(False)).alias("observed"))
 
 
+def scale_labels(labels: DataFrame) -> DataFrame:
+    """``(v, t, w)``: the labels of each object weighted so that they make a vector of length 1; a single label weighs 1."""
+    labels = labels.select("v", "t").distinct()
+    held = labels.groupBy("v").agg(F.count(F.lit(1)).alias("n"))
+    return labels.join(held, "v").select("v", "t", (1 / F.sqrt("n")).alias("w"))
+
+
+def numbered(df: DataFrame, key: str) -> DataFrame:
+    """``df`` with ``at``, its rows' places 0, 1, ... in the order of ``key``.
+
+    Rows are numbered within ranges of the key; only the ranges' sizes, one row
+    each, meet in one task.
+    """
+    ranged = cut(df.repartitionByRange(key).withColumn("_range", F.spark_partition_id()), "ranges")
+    sizes = ranged.groupBy("_range").agg(F.count(F.lit(1)).alias("_n"))
+    before = sizes.select("_range", (F.sum("_n").over(Window.orderBy("_range")) - F.col("_n")).alias("_before"))
+    place = F.row_number().over(Window.partitionBy("_range").orderBy(key)) - 1
+    return ranged.withColumn("_place", place).join(F.broadcast(before), "_range").select(*df.columns, (F.col("_place") + F.col("_before")).alias("at"))
+
+
 def sample_pairs(truth: DataFrame, count: int, seed: int) -> DataFrame:
     """``(i, j, must)``, i < j: ``count`` draws of two objects by hashed places, repeats and self-pairs left out."""
     spark = truth.sparkSession
-    places = truth.select("v", "t", (F.row_number().over(Window.orderBy("v")) - 1).alias("at"))
-    n = truth.count()
+    places = cut(numbered(truth.select("v", "t"), "v"), "places")
+    n = places.count()
 
     def draw(side: int) -> Column:
         return F.pmod(F.conv(F.substring(F.md5(F.concat_ws(":", F.lit(str(seed)), F.lit(str(side)), F.col("id").cast("string")).cast("binary")), 1, 12), 16, 10).cast("long"), F.lit(n))

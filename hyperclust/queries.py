@@ -278,6 +278,25 @@ def cut_distance_least(spark, d):
     return ke.cut_distance(baskets(spark, d).saved("baskets"), by_type(spark, d)).groupBy("v").agg(F.round(F.min("dist"), 9).alias("dist"))
 
 
+@query(f"WITH {BASKETS}, {TYPE}, {STATS}, {LINKS} SELECT v, c, round(dist, 9) + 0e0 AS dist FROM dist")
+def cut_distance_type(spark, d):
+    return ke.cut_distance(baskets(spark, d).saved("baskets"), by_type(spark, d)).select("v", "c", (F.round("dist", 9) + 0.0).alias("dist"))
+
+
+ORDER_EDGES = """
+b0 AS (SELECT DISTINCT l_orderkey AS o, l_partkey AS p FROM lineitem), bs AS (SELECT o FROM b0 GROUP BY o HAVING count(*) >= 2),
+inc AS (SELECT p AS e, b0.o AS v, 1e0 AS a FROM b0 JOIN bs ON b0.o = bs.o), es AS (SELECT e, 1e0 AS f, CAST(count(*) AS DOUBLE) AS size FROM inc GROUP BY e),
+vd AS (SELECT inc.v, sum(es.f * inc.a) AS deg FROM inc JOIN es ON inc.e = es.e GROUP BY inc.v),
+asg AS (SELECT o_orderkey AS v, CAST(o_orderkey % 4 AS INTEGER) AS c FROM orders)"""
+
+
+@query(f"WITH {ORDER_EDGES}, {STATS}, {LINKS} SELECT v, arg_min(c, struct_pack(a := round(dist, 12), b := c)) AS c FROM dist GROUP BY v")
+def hyperedge_kernel_step(spark, d):
+    """One step of the clustering of hyperedges: the orders, through the dual."""
+    assign = load(spark, d, "orders").select(F.col("o_orderkey").alias("v"), F.pmod("o_orderkey", F.lit(4)).cast("int").alias("c"))
+    return ke.kernel_step(baskets(spark, d).dual().saved("orders"), assign)
+
+
 @query(f"WITH {WORDS}, {LANG}, {STATS}, {LINKS} SELECT v, arg_min(c, struct_pack(a := round(dist, 12), b := c)) AS c FROM dist GROUP BY v")
 def kernel_step_1(spark, d):
     return ke.kernel_step(words(spark, d).saved("documents"), languages(spark, d))
@@ -472,6 +491,14 @@ def must_cannot_counts(spark, d):
     return su.pairs_from_labels(su.sample_labels(_truth(spark, d), 0.3, 5)).groupBy("must").agg(F.count(F.lit(1)).alias("n"))
 
 
+@query("""WITH l AS (SELECT DISTINCT o_custkey AS v, o_orderpriority AS t FROM orders), n AS (SELECT v, count(*) AS n FROM l GROUP BY v)
+SELECT l.v, l.t, round(1 / sqrt(n.n), 6) AS w FROM l JOIN n ON l.v = n.v""")
+def label_scale(spark, d):
+    """Customers with the priorities of their orders as labels, several each."""
+    labels = load(spark, d, "orders").select(F.col("o_custkey").alias("v"), F.col("o_orderpriority").alias("t"))
+    return su.scale_labels(labels).select("v", "t", r6("w").alias("w"))
+
+
 @query(f"""WITH {TRUTH}, {DRAWS}, bo AS (SELECT i, j, CAST(must AS DOUBLE) AS s FROM (SELECT i, j, CAST(must AS INTEGER) AS must FROM pr UNION ALL SELECT j, i, CAST(must AS INTEGER) FROM pr)),
 de AS (SELECT i, sum(s) AS d FROM bo GROUP BY i) SELECT bo.i, bo.j, round(CASE WHEN s > 0 THEN s / sqrt(x.d * y.d) ELSE 0 END, 6) AS s FROM bo JOIN de x ON bo.i = x.i JOIN de y ON bo.j = y.i""")
 def pair_scale(spark, d):
@@ -579,6 +606,23 @@ def macro_f1(spark, d):
     return spark.createDataFrame([(round(me.scores(counts)["f1"], 6),)], "f1 double")
 
 
+HALVES = """s AS (SELECT sum(n) FILTER (t = c) AS same, sum(n) FILTER (t <> c) AS cross_ FROM ct), m AS (SELECT CASE WHEN same >= cross_ THEN 0 ELSE 1 END AS flip FROM s),
+p AS (SELECT g AS t, (g + flip) % 2 AS c FROM m, (SELECT unnest([0, 1]) AS g)), f AS (SELECT coalesce((SELECT sum(n) FROM ct WHERE ct.t = p.t AND ct.c = p.c), 0) AS hit,
+CAST((SELECT sum(n) FROM ct WHERE ct.t = p.t) AS DOUBLE) AS size, CAST((SELECT sum(n) FROM ct WHERE ct.c = p.c) AS DOUBLE) AS held FROM p)"""
+
+
+@query(f"WITH {QUALITY}, {HALVES} SELECT round(2 * avg(hit / held) * avg(hit / size) / (avg(hit / held) + avg(hit / size)), 6) AS f1 FROM f")
+def harmonic_f1(spark, d):
+    counts, _, _ = me.table_of(_halves(spark, d))
+    return spark.createDataFrame([(round(me.scores(counts, "harmonic")["f1"], 6),)], "f1 double")
+
+
+@query(f"WITH {QUALITY}, {HALVES} SELECT round(sum(2 * hit / (size + held) * size) / sum(size), 6) AS f1 FROM f")
+def weighted_f1(spark, d):
+    counts, _, _ = me.table_of(_halves(spark, d))
+    return spark.createDataFrame([(round(me.scores(counts, "weighted")["f1"], 6),)], "f1 double")
+
+
 def _nmi_sql(scale: str) -> str:
     return f"""WITH {CONT}, n AS (SELECT sum(n) AS al FROM ct), t AS (SELECT t, sum(n) AS a FROM ct GROUP BY t), c AS (SELECT c, sum(n) AS b FROM ct GROUP BY c),
 i AS (SELECT sum(n / CAST(al AS DOUBLE) * ln(n * CAST(al AS DOUBLE) / (CAST(a AS DOUBLE) * b))) AS i FROM ct JOIN t ON ct.t = t.t JOIN c ON ct.c = c.c, n),
@@ -612,6 +656,12 @@ def method_rank(spark, d):
     return me.rank_methods(_runs(spark, d)).withColumn("mean", F.round("mean", 4))
 
 
+@query(f"""WITH {RUNS}, m AS (SELECT dataset, avg(value) FILTER (method = '1-URGENT') AS a, avg(value) FILTER (method = '5-LOW') AS b FROM ru GROUP BY dataset)
+SELECT 'price' AS metric, round(avg((a - b) / b), 6) AS gain, count(*) AS sets FROM m WHERE a IS NOT NULL AND b <> 0""")
+def relative_gain(spark, d):
+    return me.mean_gain(_runs(spark, d), "1-URGENT", "5-LOW").withColumn("gain", r6("gain"))
+
+
 # -- relational operators around the methods
 
 

@@ -4,7 +4,10 @@ import duckdb
 import pytest
 from pyspark.sql import functions as F
 
+from hyperclust import experiments
+from hyperclust.operators import supervision as su
 from hyperclust.operators.components import connected_components
+from hyperclust.plans.cost import cost_probe
 
 SF = "/root/testdata/sf0.001"
 
@@ -129,3 +132,31 @@ def test_arrays_take_the_same_steps(spark):
 
     scores = scores.withColumn("score", F.round("score", 9))
     assert sorted(map(tuple, match_rounds(scores).collect())) == sorted(map(tuple, match_rounds(scores, task_pairs=10**7).collect()))
+
+
+def test_places_in_order(spark):
+    df = spark.range(1000).selectExpr("id * 7 % 1009 as v", "id % 3 as t").repartition(5)
+    rows = sorted((r["at"], r["v"]) for r in su.numbered(df, "v").collect())
+    assert [at for at, _ in rows] == list(range(1000))
+    assert [v for _, v in rows] == sorted(v for _, v in rows)
+
+
+def test_labels_of_unit_length(spark):
+    labels = spark.createDataFrame([(1, 0), (1, 1), (1, 1), (2, 0)], "v long, t int")
+    assert sorted((r["v"], r["t"], round(r["w"], 6)) for r in su.scale_labels(labels).collect()) == [(1, 0, 0.707107), (1, 1, 0.707107), (2, 0, 1.0)]
+
+
+def test_cost_probe(spark):
+    n, cost = cost_probe(spark, lambda: spark.range(0, 1000, 1, 3).selectExpr("id % 7 as k").groupBy("k").count().count())
+    assert n == 7 and cost["jobs"] >= 1 and cost["stages"] >= 2 and cost["tasks"] >= 4 and cost["shuffle_bytes"] > 0
+    assert cost_probe(spark, lambda: None)[1]["jobs"] == 0
+
+
+def test_bundles_of_sessions_and_pages(spark):
+    small = SF
+    for make, classes in ((experiments.sessions_bundle, 6), (experiments.pages_bundle, 4)):
+        b = make(spark, small)
+        assert {r["n"] for r in b.hg.validate().collect() if r["rule"] != "edge_below_two"} == {0}
+        vertices = b.hg.vertices.count()
+        assert vertices > 20 and b.truth.count() == vertices and b.truth.agg({"t": "max"}).first()[0] == classes - 1
+        assert all(not view.isEmpty() for view in b.features)
