@@ -10,6 +10,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 from tokenizers import Tokenizer
 
+from hyperclust.llm import bpe
 from hyperclust.llm.bpe import ByteBpe, decode_documents, encode_documents, round_trip_digests
 from hyperclust.llm.packing import WordBpe, pack
 
@@ -48,6 +49,18 @@ def test_forced_boundaries_lie_in_no_token():
             assert not any(left[-1:] + right[:1] in token for token in list(byte.ids)[:5000])
 
 
+def test_pieces_met_again_are_not_merged_anew(monkeypatch):
+    monkeypatch.setattr(bpe, "_REMEMBERED", 4)
+    few, merged = ByteBpe(BYTE), []
+    piece = few.piece
+    monkeypatch.setattr(few, "piece", lambda text: merged.append(text) or piece(text))
+    for other in "abcdefghijkl":
+        text = f"often {other}{other}x"
+        assert few.encode(text) == byte_library.encode(text, add_special_tokens=False).ids
+        assert len(few.known) + len(few.known.older) <= 8
+    assert merged.count("often") == 1 and len(merged) == 13
+
+
 def test_documents_round_trip(spark):
     df = spark.createDataFrame([(i, t, "x") for i, t in enumerate([*TEXTS, None])], "doc_id long, text string, id string")
     back = {r["id"]: r["text"] for r in decode_documents(encode_documents(df, BYTE), BYTE).collect()}
